@@ -12,28 +12,46 @@ from pyspark.sql import functions as F
 
 from .common import ranked, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED = 4096, 1, 300_000, 40
+CAPACITY, END, CACHED, LONGEST_CACHED = 4096, 1, 1_000_000, 40
 
 
 class WordIds(dict):
     """Word (bytes without ASCII white space) -> its ids as little-endian bytes; holds at most CACHED words.
 
-    The vocabulary drops white space and never merges across it, so a text's ids are its words' ids in a row."""
+    The vocabulary drops white space and never merges across it, so a text's ids are its words' ids in a row. New
+    words are encoded many at a time, a special token between them; that token's id tells where a word ends."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         super().__init__()
         self.model = Tokenizer.from_file(path)
+        special = self.model.get_added_tokens_decoder()
+        self.special = [t.content for t in special.values()]
+        self.between, self.mark = min((i, t.content) for i, t in special.items())
 
-    def __missing__(self, word: bytes) -> bytes:
-        ids = np.asarray(self.model.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids, "<u4").tobytes()
-        if len(self) < CACHED and len(word) <= LONGEST_CACHED:
-            self[word] = ids
-        return ids
+    def alone(self, word: str) -> bytes:
+        return np.asarray(self.model.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def ids(self, text: str | None) -> bytes:
-        return b"".join(map(self.__getitem__, text.encode("utf-8", "replace").split())) if text else b""
+    def __missing__(self, word: bytes) -> bytes:
+        return self.alone(word.decode())
+
+    def learn(self, words: set[bytes]) -> None:
+        """Encodes new words together; those that hold a special token's text are left for __missing__."""
+        new = [w.decode() for w in words - self.keys() if len(w) <= LONGEST_CACHED and b"<|" not in w]
+        new = new[: max(0, CACHED - len(self))]
+        for at in range(0, len(new), 256):
+            part = new[at : at + 256]
+            ids = np.asarray(self.model.encode(self.mark.join(part), add_special_tokens=False).ids, "<u4")
+            ends = np.flatnonzero(ids == self.between)
+            found = np.split(ids, ends)
+            if len(found) != len(part):
+                continue
+            for k, (w, own) in enumerate(zip(part, found, strict=True)):
+                self[w.encode()] = own[k > 0 :].tobytes()
+
+    def ids(self, words: list[bytes]) -> bytes:
+        return b"".join(map(self.__getitem__, words))
 
 
 _loaded: dict[str, WordIds] = {}
@@ -53,9 +71,10 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY) -> DataFr
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = word_ids(vocabulary)
         for batch in batches:
-            out = []
-            for doc, text in zip(batch["doc_id"].to_pylist(), batch["text"].to_pylist(), strict=True):
-                raw = words.ids(text) + end
+            out, split = [], [(t or "").encode().split() for t in batch["text"].to_pylist()]
+            words.learn(set().union(*split))
+            for doc, own in zip(batch["doc_id"].to_pylist(), split, strict=True):
+                raw = words.ids(own) + end
                 out += [(doc, k, k * capacity, len(part) // 4, zlib.crc32(part)) for k in range(-(-len(raw) // (4 * capacity))) for part in (raw[k * 4 * capacity : (k + 1) * 4 * capacity],)]
             columns = list(zip(*out, strict=True)) or [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
