@@ -12,11 +12,11 @@ from pyspark.sql import functions as F
 
 from .common import ranked, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED = 4096, 1, 1_000_000, 40
+CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 600_000, 40, 500
 
 
 class WordIds(dict):
-    """Word (bytes without ASCII white space) -> its ids as little-endian bytes; holds at most CACHED words.
+    """Word (bytes without ASCII white space) -> its ids as little-endian bytes; holds some CACHED words.
 
     The vocabulary drops white space and never merges across it, so a text's ids are its words' ids in a row. New
     words are encoded many at a time, a special token between them; that token's id tells where a word ends."""
@@ -37,18 +37,26 @@ class WordIds(dict):
         return self.alone(word.decode())
 
     def learn(self, words: set[bytes]) -> None:
-        """Encodes new words together; those that hold a special token's text are left for __missing__."""
-        new = [w.decode() for w in words - self.keys() if len(w) <= LONGEST_CACHED and b"<|" not in w]
-        new = new[: max(0, CACHED - len(self))]
-        for at in range(0, len(new), 256):
-            part = new[at : at + 256]
-            ids = np.asarray(self.model.encode(self.mark.join(part), add_special_tokens=False).ids, "<u4")
-            ends = np.flatnonzero(ids == self.between)
-            found = np.split(ids, ends)
-            if len(found) != len(part):
-                continue
-            for k, (w, own) in enumerate(zip(part, found, strict=True)):
-                self[w.encode()] = own[k > 0 :].tobytes()
+        """Encodes new words together; those that hold a special token's text are left for __missing__.
+
+        A full cache starts anew, which costs little: what is frequent comes back with the next texts."""
+        if len(self) > CACHED:
+            self.clear()
+        new = [w for w in words if w not in self and len(w) <= LONGEST_CACHED and b"<|" not in w]
+        mark = self.mark.encode()
+        parts = [new[at : at + 64] for at in range(0, len(new), 64)]
+        for part, found in zip(parts, self.model.encode_batch_fast([mark.join(p).decode() for p in parts], add_special_tokens=False), strict=True):
+            ids = np.asarray(found.ids, "<u4")
+            raw, ends = ids.tobytes(), np.flatnonzero(ids == self.between).tolist()
+            if len(ends) == len(part) - 1:
+                starts = [0, *(4 * e + 4 for e in ends)]
+                self.update(zip(part, (raw[s : 4 * e] for s, e in zip(starts, [*ends, len(ids)], strict=True)), strict=True))
+
+    def split(self, texts: list[str | None]) -> list[list[bytes]]:
+        """The texts' words, all known from now on but odd ones."""
+        split = [(t or "").encode().split() for t in texts]
+        self.learn(set().union(*split))
+        return split
 
     def ids(self, words: list[bytes]) -> bytes:
         return b"".join(map(self.__getitem__, words))
@@ -71,9 +79,8 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY) -> DataFr
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = word_ids(vocabulary)
         for batch in batches:
-            out, split = [], [(t or "").encode().split() for t in batch["text"].to_pylist()]
-            words.learn(set().union(*split))
-            for doc, own in zip(batch["doc_id"].to_pylist(), split, strict=True):
+            out, docs, texts = [], batch["doc_id"].to_pylist(), batch["text"].to_pylist()
+            for doc, own in ((d, w) for at in range(0, len(docs), TOGETHER) for d, w in zip(docs[at : at + TOGETHER], words.split(texts[at : at + TOGETHER]), strict=True)):
                 raw = words.ids(own) + end
                 out += [(doc, k, k * capacity, len(part) // 4, zlib.crc32(part)) for k in range(-(-len(raw) // (4 * capacity))) for part in (raw[k * 4 * capacity : (k + 1) * 4 * capacity],)]
             columns = list(zip(*out, strict=True)) or [[]] * 5
