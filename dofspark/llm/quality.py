@@ -35,14 +35,17 @@ _MULTIPLY = np.uint64(0x9E3779B97F4A7C15)
 
 
 def features(text: str | None) -> np.ndarray:
-    """Sorted numbers of the n-grams that the text has: words, pairs of words, and the last three bytes of words."""
+    """Sorted numbers of the n-grams that the text has: words, pairs of words, the last three bytes of words, and one
+    for each tenth of all pairs that repeat a word."""
     words = (text or "").encode().lower().split()
     if not words:
         return np.zeros(0, dtype=np.uint32)
     one = np.fromiter(map(_codes.__getitem__, words), np.uint64, len(words))
     ends = {w[-3:] for w in set(words)}
     end = np.fromiter(map(_ends.__getitem__, ends), np.uint64, len(ends)) ^ np.uint64(0x5851F42D4C957F2D)
-    grams = np.concatenate([one, (one[:-1] * _MULTIPLY + one[1:]) * _MULTIPLY, end])
+    tenths = int(np.ceil(10 * np.mean(one[:-1] == one[1:]))) if len(one) > 1 else 0
+    twice = np.fromiter((_ends[b"twice %d" % k] for k in range(1, tenths + 1)), np.uint64, tenths)
+    grams = np.concatenate([one, (one[:-1] * _MULTIPLY + one[1:]) * _MULTIPLY, end, twice])
     return np.unique((grams >> np.uint64(64 - BITS)).astype(np.uint32))
 
 
