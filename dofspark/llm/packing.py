@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -12,54 +14,76 @@ from pyspark.sql import functions as F
 
 from .common import ranked, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 600_000, 40, 500
+CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 1_000_000, 40, 4000
+MARKS = b".,;:!?|&%*$#"
 
 
 class WordIds(dict):
     """Word (bytes without ASCII white space) -> its ids as little-endian bytes; holds some CACHED words.
 
     The vocabulary drops white space and never merges across it, so a text's ids are its words' ids in a row. New
-    words are encoded many at a time, a special token between them; that token's id tells where a word ends."""
+    words are encoded many at a time."""
 
     def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark's tasks are the threads
         from tokenizers import Tokenizer
 
         super().__init__()
         self.model = Tokenizer.from_file(path)
-        special = self.model.get_added_tokens_decoder()
-        self.special = [t.content for t in special.values()]
-        self.between, self.mark = min((i, t.content) for i, t in special.items())
+        vocabulary = self.model.get_vocab(with_added_tokens=False)
+        self.closes = np.zeros(max(vocabulary.values(), default=0) + 1_000, bool)
+        self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
-    def alone(self, word: str) -> bytes:
-        return np.asarray(self.model.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+    def alone(self, word: bytes) -> bytes:
+        return np.asarray(self.model.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
 
-    def __missing__(self, word: bytes) -> bytes:
-        return self.alone(word.decode())
-
-    def learn(self, words: set[bytes]) -> None:
-        """Encodes new words together; those that hold a special token's text are left for __missing__.
-
-        A full cache starts anew, which costs little: what is frequent comes back with the next texts."""
-        if len(self) > CACHED:
+    def learn(self, words: list[bytes]) -> dict[bytes, bytes]:
+        """Ids of words that are not known yet. Marks behind a letter are a word of their own to the vocabulary. A word of
+        letters is one token run that a word-ending token closes, so many are encoded as one text and cut there."""
+        if len(self) > CACHED:  # what is frequent comes back with the next texts
             self.clear()
-        new = [w for w in words if w not in self and len(w) <= LONGEST_CACHED and b"<|" not in w]
-        mark = self.mark.encode()
-        parts = [new[at : at + 64] for at in range(0, len(new), 64)]
-        for part, found in zip(parts, self.model.encode_batch_fast([mark.join(p).decode() for p in parts], add_special_tokens=False), strict=True):
+        split = {w: core for w in words if (core := w.rstrip(MARKS)) != w and core[-1:].isalpha()}
+        new = {c for c in split.values() if c not in self}
+        new.update(w[len(c) :] for w, c in split.items() if w[len(c) :] not in self)
+        new.update(w for w in words if w not in split)
+        letters = [w for w in new if len(w) <= LONGEST_CACHED and w.decode().isalpha()]
+        parts = [letters[at : at + 128] for at in range(0, len(letters), 128)]
+        made: dict[bytes, bytes] = {}
+        for part, found in zip(parts, self.model.encode_batch_fast([b" ".join(p).decode() for p in parts], add_special_tokens=False), strict=True):
             ids = np.asarray(found.ids, "<u4")
-            raw, ends = ids.tobytes(), np.flatnonzero(ids == self.between).tolist()
-            if len(ends) == len(part) - 1:
-                starts = [0, *(4 * e + 4 for e in ends)]
-                self.update(zip(part, (raw[s : 4 * e] for s, e in zip(starts, [*ends, len(ids)], strict=True)), strict=True))
-
-    def split(self, texts: list[str | None]) -> list[list[bytes]]:
-        """The texts' words, all known from now on but odd ones."""
+            raw, ends = ids.tobytes(), (4 * np.flatnonzero(self.closes[ids]) + 4).tolist()
+            if len(ends) == len(part):
+                made.update(zip(part, (raw[a:b] for a, b in zip([0, *ends], ends, strict=False)), strict=True))
+        self.update(made)
+        for w in new:
+            if w not in made:
+                made[w] = self.alone(w)
+                if len(w) <= LONGEST_CACHED:
+                    self[w] = made[w]
+        for w, core in split.items():
+            made[w] = (self.get(core) or made[core]) + (self.get(tail := w[len(core) :]) or made[tail])
+            if len(w) <= LONGEST_CACHED:
+                self[w] = made[w]
+        return made
+
+    def ids(self, texts: list[str | None]) -> Iterator[bytes]:
+        """The texts' ids: the different words are looked up once for all texts, then gathered by number."""
         split = [(t or "").encode().split() for t in texts]
-        self.learn(set().union(*split))
-        return split
-
-    def ids(self, words: list[bytes]) -> bytes:
-        return b"".join(map(self.__getitem__, words))
+        coded = pa.array(list(chain.from_iterable(split)), pa.binary()).dictionary_encode()
+        words, number = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        own = list(map(self.get, words))
+        gaps = [i for i, v in enumerate(own) if v is None]
+        made = self.learn([words[i] for i in gaps]) if gaps else {}
+        for i in gaps:
+            own[i] = made[words[i]]
+        size = np.fromiter(map(len, own), np.int64, len(own)) // 4
+        pool, start = np.frombuffer(b"".join(own), "<u4"), np.cumsum(size) - size
+        each = size[number]
+        ends = np.cumsum(each)
+        ids = pool[np.repeat(start[number] - (ends - each), each) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
+        last = np.concatenate([[0], ends])[np.cumsum([len(x) for x in split])].tolist()
+        for a, b in zip([0, *last], last, strict=False):
+            yield ids[4 * a : 4 * b]
 
 
 _loaded: dict[str, WordIds] = {}
@@ -80,8 +104,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY) -> DataFr
         words = word_ids(vocabulary)
         for batch in batches:
             out, docs, texts = [], batch["doc_id"].to_pylist(), batch["text"].to_pylist()
-            for doc, own in ((d, w) for at in range(0, len(docs), TOGETHER) for d, w in zip(docs[at : at + TOGETHER], words.split(texts[at : at + TOGETHER]), strict=True)):
-                raw = words.ids(own) + end
+            for doc, raw in ((d, r + end) for at in range(0, len(docs), TOGETHER) for d, r in zip(docs[at : at + TOGETHER], words.ids(texts[at : at + TOGETHER]), strict=True)):
                 out += [(doc, k, k * capacity, len(part) // 4, zlib.crc32(part)) for k in range(-(-len(raw) // (4 * capacity))) for part in (raw[k * 4 * capacity : (k + 1) * 4 * capacity],)]
             columns = list(zip(*out, strict=True)) or [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
