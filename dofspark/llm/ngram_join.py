@@ -16,14 +16,16 @@ from .components import components
 
 WORDS, PERCENT = 5, 75
 CACHED = 300_000
-#: Counters of the frequency sketch (a fixed size), occurrences from which a shingle is frequent, slices of the sketch.
-COUNTERS, FREQUENT, SLICE = 1 << 24, 32, 1 << 16
-#: Parts of the global order that overlaps are counted in: hash ranges of the rare shingles, then the frequent ones.
+#: Counters of the frequency sketch (a fixed size), counters in a slice, and the count from which a shingle's list is dealt
+#: out over many tasks.
+COUNTERS, SLICE, WIDE = 1 << 24, 1 << 16, 64
+#: Parts of the global order that overlaps are counted in: code ranges of the rarer shingles, then the most frequent ones.
 FRAGMENTS = 8
 #: Ids that are broadcast at most (8 bytes each); beyond it a shuffled join takes over.
 MOST_SENT = 2_000_000
-#: Rounds that link each list of texts to one of them, before all remaining pairs are formed.
-ROUNDS = 4
+#: Rounds at most that link the members of lists to one of them, before all remaining pairs are formed; they end once the
+#: pairs are at most so many times the lists' rows.
+ROUNDS, PAIRS = 12, 8
 
 
 class Codes(dict):
@@ -84,14 +86,14 @@ def counter(codes: np.ndarray) -> np.ndarray:
 def prefix(codes: np.ndarray, levels: np.ndarray, percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray]:
     """The first shingles of a set in the global order (level, code), and their levels."""
     level = levels[counter(codes)]
-    first = np.lexsort((codes, level))[: prefix_length(len(codes), percent)] if level.any() else slice(0, prefix_length(len(codes), percent))
+    first = np.argsort(level, kind="stable")[: prefix_length(len(codes), percent)]  # codes are sorted already
     return codes[first], level[first]
 
 
 def texts_and_sketch(docs: DataFrame, n: int, percent: int) -> DataFrame:
     """One pass: a row (doc_id, cid, size) for each document, and slices of the task's counts of shingles (at, bits).
 
-    What is counted are the first shingles of each class in the order of their codes, once for each task and class."""
+    All shingles of a class are counted, once for each task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["doc_id", "cid", "full", "size", "at", "bits"]
@@ -117,7 +119,7 @@ def texts_and_sketch(docs: DataFrame, n: int, percent: int) -> DataFrame:
                 if full not in seen:
                     codes = shingles(words, n)
                     seen[full] = len(codes)
-                    held.append(codes[: prefix_length(len(codes), percent)])
+                    held.append(codes)
                 for to, value in zip(out, (doc, int.from_bytes(full[:8], "big", signed=True), full, seen[full]), strict=True):
                     to.append(value)
                 if len(held) >= 4096:
@@ -132,8 +134,9 @@ def texts_and_sketch(docs: DataFrame, n: int, percent: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, cid long, full binary, size long, at long, bits binary")
 
 
-def frequency_levels(parts: DataFrame) -> np.ndarray:
-    """0 for counters under FREQUENT, else a level that grows with the count: COUNTERS bytes, whatever the input is."""
+def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
+    """(a level for each counter that rises with its count; the level from which lists are wide). COUNTERS bytes, whatever
+    the input is. Other shingles with the same counter only blur the order a little."""
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got: dict[int, np.ndarray] = {}
@@ -143,20 +146,14 @@ def frequency_levels(parts: DataFrame) -> np.ndarray:
                 got[at] = np.minimum(got[at] + new, 65535) if at in got else new
         yield pa.RecordBatch.from_arrays([pa.array(got, pa.int64()), pa.array([zlib.compress(v.astype(np.uint16).tobytes(), 1) for v in got.values()], pa.binary())], ["at", "bits"])
 
-    def level(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in add(batches):
-            bits = []
-            for raw in batch["bits"].to_pylist():
-                n = np.frombuffer(zlib.decompress(raw), np.uint16).astype(np.float64)
-                bits.append(zlib.compress(np.where(n >= FREQUENT, 1 + 4 * np.log2(np.maximum(n, FREQUENT) / FREQUENT), 0).astype(np.uint8).tobytes(), 1))
-            yield pa.RecordBatch.from_arrays([batch["at"], pa.array(bits, pa.binary())], ["at", "bits"])
-
     slices = parts.where("at IS NOT NULL").select("at", "bits")
     slices = slices.repartition("at", F.pmod(F.xxhash64("bits"), F.lit(16))).mapInArrow(add, "at long, bits binary")
-    levels = np.zeros(COUNTERS, np.uint8)
-    for row in slices.repartition("at").mapInArrow(level, "at long, bits binary").toLocalIterator():
-        levels[row["at"] * SLICE : (row["at"] + 1) * SLICE] = np.frombuffer(zlib.decompress(row["bits"]), np.uint8)
-    return levels
+    counts = np.zeros(COUNTERS, np.uint16)
+    for row in slices.repartition("at").mapInArrow(add, "at long, bits binary").toLocalIterator():
+        counts[row["at"] * SLICE : (row["at"] + 1) * SLICE] = np.frombuffer(zlib.decompress(row["bits"]), np.uint16)
+    mean = float(counts.mean(dtype=np.float64))
+    of_count = np.minimum(12 * np.log2(np.maximum(np.arange(65536), 1)), 255).astype(np.uint8)
+    return of_count[counts], max(int(of_count[min(65535, int(WIDE + 2 * mean))]), 1)
 
 
 def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> DataFrame:
@@ -172,10 +169,10 @@ def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> D
                 if not words or cid in seen:
                     continue
                 seen.add(cid)
-                codes, level = prefix(shingles(words, n), levels.value, percent)
+                codes, level = prefix(shingles(words, n), levels.value[0], percent)
                 tokens.append(codes.view(np.int64))
                 owners.append(np.full(len(codes), cid, np.int64))
-                frequent.append(np.where(level > 0, cid & 63, -1).astype(np.int32))
+                frequent.append(np.where(level >= levels.value[1], cid & 63, -1).astype(np.int32))
                 if len(seen) > 500_000:
                     seen.clear()
             if tokens:
@@ -252,7 +249,7 @@ def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, double
                 elif own != cid:  # another row with that doc_id
                     continue
                 codes = shingles(words, n)
-                part = np.where(levels.value[counter(codes)] > 0, FRAGMENTS, (codes >> np.uint64(61)).astype(np.int64))
+                part = np.where(levels.value[0][counter(codes)] >= levels.value[1], FRAGMENTS, (codes >> np.uint64(61)).astype(np.int64))
                 for k in np.unique(part).tolist():
                     cids.append(cid)
                     parts.append(k)
@@ -271,8 +268,8 @@ def links(docs: DataFrame, n: int = WORDS, percent: int = PERCENT) -> tuple[Data
     """(texts, classes, labels): texts(doc_id, cid, size) for each row, classes(cid, size) for each different sequence of
     words, labels(cid, label) for the classes that have links, with the least cid that their links reach.
 
-    Prefix filter: linked sets share one of their first shingles in an order that all tasks agree on: rare ones by code,
-    then the frequent ones, as a sketch of fixed size over all documents counts them. The order only decides how many
+    Prefix filter: linked sets share one of their first shingles in an order that all tasks agree on, the rarest
+    first, as a sketch of fixed size over all documents counts them. The order only decides how many
     candidates there are, never which links are found. Large lists of near copies are not paired off: rounds link the
     members of a list to one of them, and only pairs that the links found so far leave apart go on."""
     sc = docs.sparkSession.sparkContext
@@ -299,11 +296,17 @@ def links(docs: DataFrame, n: int = WORDS, percent: int = PERCENT) -> tuple[Data
         both = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", F.size(F.array_intersect("ta", "tb")).alias("both"))
         return stored(verified(docs, texts, stored(candidates(both, percent), "join-candidates"), levels, doubles, n, percent), "join-links")
 
-    apart = lists.withColumn("label", F.col("cid"))
+    before = float("inf")
+    apart, rows = lists.withColumn("label", F.col("cid")), max(lists.count(), 100_000)
     for turn in range(ROUNDS):
-        # lists with over two labels; the others are as cheap to pair at once
-        rest = apart.groupBy("token").agg(F.count_distinct("label").alias("k"), F.min(F.struct(F.xxhash64("label", F.lit(turn)).alias("x"), F.col("label").alias("l"), "cid")).alias("hub")).where("k > 2")
-        pairs = apart.join(rest, "token").where(F.col("label") != F.col("hub.l")).select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b")).distinct()
+        own_label = apart.groupBy("token", "label").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64("cid", F.lit(turn)).alias("x"), "cid", "label")).alias("hub"))
+        rest = own_label.groupBy("token").agg(F.sum("c").alias("k"), F.sum(F.col("c") * F.col("c")).alias("same"), F.min("hub").alias("hub")).where("k * k > same")
+        rest = stored(rest.select("token", "k", "hub", ((F.col("k") * F.col("k") - F.col("same")) / 2).alias("pairs")), "join-hubs")
+        now = rest.agg(F.sum("pairs")).first()[0] or 0
+        if now <= PAIRS * rows or now > 0.9 * before:  # few enough, or no longer falling
+            break
+        before, rest = now, rest.where("k > 2")
+        pairs = apart.join(rest.select("token", "hub"), "token").where(F.col("label") != F.col("hub.label")).select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b")).distinct()
         found = judged(pairs)
         if found.isEmpty():
             break
