@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import math
 import zlib
 from collections.abc import Iterator
 
@@ -19,13 +20,13 @@ CACHED = 300_000
 #: Counters of the frequency sketch (a fixed size), counters in a slice, and the count from which a shingle's list is dealt
 #: out over many tasks.
 COUNTERS, SLICE, WIDE = 1 << 24, 1 << 16, 64
-#: Parts of the global order that overlaps are counted in: code ranges of the rarer shingles, then the most frequent ones.
-FRAGMENTS = 8
+#: Codes in a fragment, about, in which the overlaps of a pair are counted.
+FRAGMENT = 2048
 #: Ids that are broadcast at most (8 bytes each); beyond it a shuffled join takes over.
 MOST_SENT = 2_000_000
 #: Rounds at most that link the members of lists to one of them, before all remaining pairs are formed; they end once the
 #: pairs are at most so many times the lists' rows.
-ROUNDS, PAIRS = 12, 8
+ROUNDS, PAIRS = 12, 1
 
 
 class Codes(dict):
@@ -74,6 +75,11 @@ def shingles(words: list[bytes], n: int = WORDS) -> np.ndarray:
     return np.unique(run)
 
 
+def cuts_for(size: int) -> int:
+    """A pair's sets are cut by the leading bits of the codes, so many bits that fragments hold FRAGMENT codes or so."""
+    return max(0, math.ceil(math.log2(size / FRAGMENT))) if size else 0
+
+
 def prefix_length(n: int, percent: int = PERCENT) -> int:
     """Shingles, first ones in the global order, of which two linked sets must share one."""
     return n - -(-percent * n // 100) + 1 if n else 0
@@ -157,12 +163,13 @@ def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
 
 
 def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> DataFrame:
-    """token, cid of the shingles in prefixes of two classes at least."""
+    """token, cid, pos, ends of the shingles in prefixes of two classes at least; pos is the place in the class's order. A
+    row with `ends` is a class's own: its token is where its prefix ends in the global order."""
 
     def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
         for batch in batches:
-            tokens, owners, frequent = [], [], []
+            tokens, owners, places, frequent = [], [], [], []
             for text in batch["text"].to_pylist():
                 words = words_of(text)
                 cid = class_of(words, doubles.value)
@@ -170,23 +177,28 @@ def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> D
                     continue
                 seen.add(cid)
                 codes, level = prefix(shingles(words, n), levels.value[0], percent)
-                tokens.append(codes.view(np.int64))
-                owners.append(np.full(len(codes), cid, np.int64))
-                frequent.append(np.where(level >= levels.value[1], cid & 63, -1).astype(np.int32))
+                end = (int(level[-1]) << 55) + (int(codes[-1]) >> 9)
+                tokens += [codes.view(np.int64), np.asarray([end], np.int64)]
+                owners.append(np.full(len(codes) + 1, cid, np.int64))
+                places.append(np.arange(len(codes) + 1, dtype=np.int32))
+                frequent.append(np.append(np.where(level >= levels.value[1], cid & 63, -1), -2).astype(np.int32))
                 if len(seen) > 500_000:
                     seen.clear()
             if tokens:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (tokens, owners, frequent)], ["token", "cid", "part"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (tokens, owners, places, frequent)], ["token", "cid", "pos", "part"])
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows come sorted by token and cid. A rare shingle is dropped if its run has one class; repeats go."""
         carry: tuple | None = None  # the last row's token, cid, and whether that row is out already
 
-        def rows(token, cid):
-            return pa.RecordBatch.from_arrays([pa.array(token, pa.int64()), pa.array(cid, pa.int64())], ["token", "cid"])
+        def rows(token, cid, pos, ends=False):
+            return pa.RecordBatch.from_arrays([pa.array(token, pa.int64()), pa.array(cid, pa.int64()), pa.array(pos, pa.int32()), pa.array([ends] * len(token), pa.bool_())], ["token", "cid", "pos", "ends"])
 
         for batch in batches:
-            token, cid, part = (batch[k].to_numpy() for k in range(3))
+            token, cid, pos, part = (batch[k].to_numpy() for k in range(4))
+            if (own := part == -2).any():
+                yield rows(token[own], cid[own], pos[own], True)
+                token, cid, pos, part = token[~own], cid[~own], pos[~own], part[~own]
             if not len(token):
                 continue
             same_token, same = np.zeros(len(token), bool), np.zeros(len(token), bool)
@@ -196,19 +208,19 @@ def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> D
                 same[0] = carry[1] == cid[0] and carry[2]
                 same_token[0] = carry[1] != cid[0] or carry[2]  # else the row stands in for the one held back
                 if carry[1] != cid[0] and not carry[2]:
-                    yield rows([carry[0]], [carry[1]])  # held back: until now its run had one class
+                    yield rows([carry[0]], [carry[1]], [carry[3]])  # held back: until now its run had one class
             # a row's run has another class before it, or the next different row is of the same token
             new = np.flatnonzero(~same)
             after = np.zeros(len(token), bool)
             after[new[:-1]] = same_token[new[1:]] if len(new) > 1 else False
             out = ~same & ((part >= 0) | same_token | after)
-            yield rows(token[out], cid[out])
+            yield rows(token[out], cid[out], pos[out])
             if len(new):
-                carry = (token[-1], cid[-1], bool(out[new[-1]]))
+                carry = (token[-1], cid[-1], bool(out[new[-1]]), pos[new[-1]])
 
-    posted = docs.select("text").mapInArrow(post, "token long, cid long, part int")
-    dealt = posted.repartition("token", "part").sortWithinPartitions("token", "cid")
-    return dealt.mapInArrow(shared, "token long, cid long")
+    posted = docs.select("text").mapInArrow(post, "token long, cid long, pos int, part int")
+    dealt = posted.repartition("token", "part").sortWithinPartitions("token", "cid", "part")
+    return dealt.mapInArrow(shared, "token long, cid long, pos int, ends boolean")
 
 
 def enough(low: Column, a: Column, b: Column, percent: int) -> Column:
@@ -216,15 +228,27 @@ def enough(low: Column, a: Column, b: Column, percent: int) -> Column:
     return low * 100 >= (a + b - low) * percent
 
 
-def candidates(pairs: DataFrame, percent: int) -> DataFrame:
-    """a, b, na, nb whose sizes and shared prefix shingles (`both`) allow a link.
+def least_overlap(na: Column, nb: Column, percent: int) -> Column:
+    return F.ceil((na + nb) * percent / F.lit(100.0 + percent) - 1e-6)
+
+
+def placed(a: str, b: str, pos_a: str, pos_b: str, percent: int) -> Column:
+    """Whether a shared shingle at these places can be the first one that two linking sets share: what is left of either
+    set from there on must do for the overlap, and sizes must be alike."""
+    na, nb = F.col(f"{a}.size"), F.col(f"{b}.size")
+    least = least_overlap(na, nb, percent)
+    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * percent) & (na - F.col(pos_a) >= least) & (nb - F.col(pos_b) >= least)
+
+
+def possible(a: str, b: str, both: Column, percent: int) -> Column:
+    """Whether sets of structs a and b (size, ends) that share `both` shingles of their prefixes can link.
 
-    All shared shingles up to where the first of the two prefixes ends lie in both prefixes, so the overlap is at most
+    All shared shingles up to where the first of the two prefixes ends lie in both prefixes. So the overlap is at most
     `both` and what lies behind that prefix in its set."""
+    na, nb = F.col(f"{a}.size"), F.col(f"{b}.size")
     behind = lambda n: F.floor((n * percent + 99) / 100) - 1
-    sizes = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
-    most = F.least(F.col("both") + F.greatest(behind(F.col("na")), behind(F.col("nb"))), F.least("na", "nb"))
-    return pairs.where(sizes & enough(most, F.col("na"), F.col("nb"), percent)).select("a", "b", "na", "nb")
+    first = F.when(F.col(f"{a}.ends") < F.col(f"{b}.ends"), behind(na)).when(F.col(f"{a}.ends") > F.col(f"{b}.ends"), behind(nb)).otherwise(F.greatest(behind(na), behind(nb)))
+    return enough(F.least(both + first, na, nb), na, nb, percent)
 
 
 def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, doubles, n: int, percent: int) -> DataFrame:
@@ -249,17 +273,21 @@ def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, double
                 elif own != cid:  # another row with that doc_id
                     continue
                 codes = shingles(words, n)
-                part = np.where(levels.value[0][counter(codes)] >= levels.value[1], FRAGMENTS, (codes >> np.uint64(61)).astype(np.int64))
-                for k in np.unique(part).tolist():
-                    cids.append(cid)
-                    parts.append(k)
-                    arrays.append(codes[part == k].view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(parts, pa.int32()), pa.array(arrays, pa.list_(pa.int64()))], ["cid", "part", "codes"])
-
-    cut = found.mapInArrow(segments, "cid long, part int, codes array<bigint>")
+                for cuts in {cuts_for(len(codes)), cuts_for(-(-100 * len(codes) // percent))}:
+                    part = (codes >> np.uint64(64 - cuts)).astype(np.int64) if cuts else np.zeros(len(codes), np.int64)
+                    starts = np.flatnonzero(np.diff(part, prepend=-1))
+                    for at, own_codes in zip(starts.tolist(), np.split(codes, starts[1:]), strict=True):
+                        cids.append(cid)
+                        parts.append((cuts << 40) + int(part[at]))
+                        arrays.append(own_codes.view(np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(parts, pa.int64()), pa.array(arrays, pa.list_(pa.int64()))], ["cid", "part", "codes"])
+
+    cut = found.mapInArrow(segments, "cid long, part long, codes array<bigint>")
     cut = stored((cut.join(wanted, "cid", "left_semi") if unnamed else cut).dropDuplicates(["cid", "part"]), "join-segments")
     left, right = cut.select(F.col("cid").alias("a"), "part", F.col("codes").alias("left")), cut.select(F.col("cid").alias("b"), "part", F.col("codes").alias("right"))
-    counted = pairs.join(left, "a").join(right, ["b", "part"]).select("a", "b", "na", "nb", F.size(F.array_intersect("left", "right")).cast("long").alias("n"))
+    cuts = F.greatest(F.lit(0), F.ceil(F.log2(F.greatest("na", "nb") / F.lit(float(FRAGMENT))))).cast("long")
+    cutting = pairs.withColumn("cuts", cuts).join(left.withColumn("cuts", F.shiftright("part", 40)), ["a", "cuts"])
+    counted = cutting.join(right, ["b", "part"]).select("a", "b", "na", "nb", F.size(F.array_intersect("left", "right")).cast("long").alias("n"))
     summed = counted.groupBy("a", "b", "na", "nb").agg(F.sum("n").alias("n"))
     return summed.where(enough(F.col("n"), F.col("na"), F.col("nb"), percent)).select("a", "b")
 
@@ -285,40 +313,44 @@ def links(docs: DataFrame, n: int = WORDS, percent: int = PERCENT) -> tuple[Data
         texts = texts.withColumn("cid", F.when(F.col("full").isin(list(doubles.value)), other).otherwise(F.col("cid")))
         classes = stored(texts.groupBy("cid").agg(F.max("size").alias("size")), "join-classes")
     classes = classes.select("cid", "size")
-    lists = stored(shared_prefixes(docs, levels, doubles, n, percent), "join-lists")
-    own = stored(lists.groupBy("cid").agg(F.collect_list("token").alias("tokens")).join(classes, "cid"), "join-prefixes")
-    labels = docs.sparkSession.createDataFrame([], "cid long, label long")
+    made = stored(shared_prefixes(docs, levels, doubles, n, percent), "join-prefixes")
+    ends = made.where("ends").groupBy("cid").agg(F.max("token").alias("ends"))
+    own = made.where("NOT ends").groupBy("cid").agg(F.collect_set("token").alias("tokens"))
+    own = stored(own.join(ends, "cid").join(classes, "cid").select("cid", F.struct("size", "ends").alias("set"), "tokens"), "join-own")
+    lists = stored(made.where("NOT ends").groupBy("token", "cid").agg(F.min("pos").alias("pos")).join(own.select("cid", "set"), "cid"), "join-lists")
     edges = docs.sparkSession.createDataFrame([], "a long, b long")
 
     def judged(pairs: DataFrame) -> DataFrame:
-        """pairs(a, b), a pair once: the ones that link."""
-        x, y = own.select(F.col("cid").alias("a"), F.col("tokens").alias("ta"), F.col("size").alias("na")), own.select(F.col("cid").alias("b"), F.col("tokens").alias("tb"), F.col("size").alias("nb"))
-        both = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", F.size(F.array_intersect("ta", "tb")).alias("both"))
-        return stored(verified(docs, texts, stored(candidates(both, percent), "join-candidates"), levels, doubles, n, percent), "join-links")
+        """pairs(a, b, sa, sb), a pair once: the ones that link."""
+        x, y = own.select(F.col("cid").alias("a"), F.col("tokens").alias("ta")), own.select(F.col("cid").alias("b"), F.col("tokens").alias("tb"))
+        both = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("ta", "tb")))
+        both = both.where(possible("sa", "sb", F.col("both"), percent)).select("a", "b", F.col("sa.size").alias("na"), F.col("sb.size").alias("nb"))
+        return stored(verified(docs, texts, stored(both, "join-candidates"), levels, doubles, n, percent), "join-links")
 
     before = float("inf")
     apart, rows = lists.withColumn("label", F.col("cid")), max(lists.count(), 100_000)
     for turn in range(ROUNDS):
-        own_label = apart.groupBy("token", "label").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64("cid", F.lit(turn)).alias("x"), "cid", "label")).alias("hub"))
+        own_label = apart.groupBy("token", "label").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64("cid", F.lit(turn)).alias("x"), "cid", "label", "set", "pos")).alias("hub"))
         rest = own_label.groupBy("token").agg(F.sum("c").alias("k"), F.sum(F.col("c") * F.col("c")).alias("same"), F.min("hub").alias("hub")).where("k * k > same")
         rest = stored(rest.select("token", "k", "hub", ((F.col("k") * F.col("k") - F.col("same")) / 2).alias("pairs")), "join-hubs")
         now = rest.agg(F.sum("pairs")).first()[0] or 0
-        if now <= PAIRS * rows or now > 0.9 * before:  # few enough, or no longer falling
+        if turn and (now <= PAIRS * rows or now > 0.9 * before):  # few enough, or no longer falling
             break
         before, rest = now, rest.where("k > 2")
-        pairs = apart.join(rest.select("token", "hub"), "token").where(F.col("label") != F.col("hub.label")).select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b")).distinct()
+        pairs = apart.join(rest.select("token", "hub"), "token").where((F.col("label") != F.col("hub.label")) & placed("set", "hub.set", "pos", "hub.pos", percent))
+        first = F.col("cid") < F.col("hub.cid")
+        pairs = pairs.select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b"), F.when(first, F.col("set")).otherwise(F.col("hub.set")).alias("sa"), F.when(first, F.col("hub.set")).otherwise(F.col("set")).alias("sb")).distinct()
         found = judged(pairs)
         if found.isEmpty():
             break
         edges = stored(edges.unionByName(found), "join-edges")
         labels = components(edges)
-        apart = stored(lists.join(labels, "cid", "left").select("token", "cid", F.coalesce("label", "cid").alias("label")), "join-apart")
+        apart = stored(lists.join(labels, "cid", "left").select("token", "cid", "pos", "set", F.coalesce("label", "cid").alias("label")), "join-apart")
     mixed = apart.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("token")
-    left = apart.join(mixed, "token").join(classes, "cid")
-    x, y = left.select("token", F.col("cid").alias("a"), F.col("label").alias("la"), F.col("size").alias("na")), left.select("token", F.col("cid").alias("b"), F.col("label").alias("lb"), F.col("size").alias("nb"))
-    near = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (F.col("a") < F.col("b")) & (F.col("la") != F.col("lb"))
-    counted = x.join(y, "token").where(near).groupBy("a", "b", "na", "nb").agg(F.count("*").alias("both"))
-    found = verified(docs, texts, stored(candidates(counted, percent), "join-candidates"), levels, doubles, n, percent)
+    left = apart.join(mixed, "token")
+    x, y = (left.select("token", F.col("cid").alias(k), F.col("label").alias(f"l{k}"), F.col("set").alias(f"s{k}"), F.col("pos").alias(f"p{k}")) for k in "ab")
+    rest = x.join(y, "token").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & placed("sa", "sb", "pa", "pb", percent)).select("a", "b", "sa", "sb").distinct()
+    found = judged(rest)
     edges = stored(edges.unionByName(found), "join-edges")
     return texts, classes, components(edges)
 
