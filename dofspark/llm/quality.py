@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 from .common import crc_of_id
 
 #: Features; labelled documents that the model is fitted on at most; folds that are held out of it; kept from this score.
-BITS, SAMPLE, FOLDS, KEEP_FROM = 20, 8000, 5, 0.3
-CACHED = 300_000
+BITS, SAMPLE, FOLDS, KEEP_FROM = 20, 5000, 5, 0.3
+CACHED = 200_000
 
 
 class Codes(dict):
@@ -51,7 +51,7 @@ def features(text: str | None) -> np.ndarray:
 
 @dataclass
 class Model:
-    weights: np.ndarray  # of each n-gram: the hinge-loss weight times the log-count ratio
+    weights: np.ndarray  # float32, of each n-gram: the hinge-loss weight times the log-count ratio
     bias: float
     slope: float
     shift: float
@@ -94,7 +94,7 @@ def fit_hinge(rows: list[np.ndarray], scale: np.ndarray, y: np.ndarray, cost: fl
                 dual[i] = new
         if moved < 1e-3:
             break
-    return w * scale, bias
+    return (w * scale).astype(np.float32), bias
 
 
 def calibrated(margin: np.ndarray, y: np.ndarray) -> tuple[float, float]:
@@ -117,7 +117,7 @@ def fit(rows: list[np.ndarray], labels: np.ndarray) -> Model:
     """Every fifth row is left out of a first fit and sets the logistic curve; the weights come from all rows."""
     y = np.where(labels > 0, 1.0, -1.0)
     if not len(y) or abs(y.sum()) == len(y):  # nothing to tell apart: all like the one label, and kept if there is none
-        return Model(np.zeros(1 << BITS), 0.0, 1.0, 4.0 if not len(y) or y[0] > 0 else -4.0)
+        return Model(np.zeros(1 << BITS, np.float32), 0.0, 1.0, 4.0 if not len(y) or y[0] > 0 else -4.0)
 
     def trained(part: np.ndarray) -> tuple[np.ndarray, float]:
         own = [rows[i] for i in part]
