@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import released, stored
 from .components import components
 
 WORDS, PERCENT = 5, 75
@@ -24,9 +24,9 @@ COUNTERS, SLICE, WIDE = 1 << 24, 1 << 16, 64
 FRAGMENT = 2048
 #: Ids that are broadcast at most (8 bytes each); beyond it a shuffled join takes over.
 MOST_SENT = 2_000_000
-#: Rounds at most that link the members of lists to one of them, before all remaining pairs are formed; they end once the
-#: pairs are at most so many times the lists' rows.
-ROUNDS, PAIRS = 12, 1
+#: Rounds at most that link the members of lists of over LONG texts to one of them, before all remaining pairs are formed;
+#: they end once these lists have at most PAIRS times as many pairs as rows.
+ROUNDS, LONG, PAIRS = 12, 16, 1
 
 
 class Codes(dict):
@@ -137,7 +137,7 @@ def texts_and_sketch(docs: DataFrame, n: int, percent: int) -> DataFrame:
         for at, own in counts.items():
             yield pa.RecordBatch.from_arrays([*(pa.nulls(1, t) for t in kinds[:4]), pa.array([at], kinds[4]), pa.array([zlib.compress(own.tobytes(), 1)], kinds[5])], names)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, cid long, full binary, size long, at long, bits binary")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(released(run), "doc_id long, cid long, full binary, size long, at long, bits binary")
 
 
 def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
@@ -153,9 +153,9 @@ def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
         yield pa.RecordBatch.from_arrays([pa.array(got, pa.int64()), pa.array([zlib.compress(v.astype(np.uint16).tobytes(), 1) for v in got.values()], pa.binary())], ["at", "bits"])
 
     slices = parts.where("at IS NOT NULL").select("at", "bits")
-    slices = slices.repartition("at", F.pmod(F.xxhash64("bits"), F.lit(16))).mapInArrow(add, "at long, bits binary")
+    slices = slices.repartition("at", F.pmod(F.xxhash64("bits"), F.lit(16))).mapInArrow(released(add), "at long, bits binary")
     counts = np.zeros(COUNTERS, np.uint16)
-    for row in slices.repartition("at").mapInArrow(add, "at long, bits binary").toLocalIterator():
+    for row in slices.repartition("at").mapInArrow(released(add), "at long, bits binary").toLocalIterator():
         counts[row["at"] * SLICE : (row["at"] + 1) * SLICE] = np.frombuffer(zlib.decompress(row["bits"]), np.uint16)
     mean = float(counts.mean(dtype=np.float64))
     of_count = np.minimum(12 * np.log2(np.maximum(np.arange(65536), 1)), 255).astype(np.uint8)
@@ -218,9 +218,9 @@ def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> D
             if len(new):
                 carry = (token[-1], cid[-1], bool(out[new[-1]]), pos[new[-1]])
 
-    posted = docs.select("text").mapInArrow(post, "token long, cid long, pos int, part int")
+    posted = docs.select("text").mapInArrow(released(post), "token long, cid long, pos int, part int")
     dealt = posted.repartition("token", "part").sortWithinPartitions("token", "cid", "part")
-    return dealt.mapInArrow(shared, "token long, cid long, pos int, ends boolean")
+    return dealt.mapInArrow(released(shared), "token long, cid long, pos int, ends boolean")
 
 
 def enough(low: Column, a: Column, b: Column, percent: int) -> Column:
@@ -232,10 +232,10 @@ def least_overlap(na: Column, nb: Column, percent: int) -> Column:
     return F.ceil((na + nb) * percent / F.lit(100.0 + percent) - 1e-6)
 
 
-def placed(a: str, b: str, pos_a: str, pos_b: str, percent: int) -> Column:
+def placed(size_a: str, size_b: str, pos_a: str, pos_b: str, percent: int) -> Column:
     """Whether a shared shingle at these places can be the first one that two linking sets share: what is left of either
     set from there on must do for the overlap, and sizes must be alike."""
-    na, nb = F.col(f"{a}.size"), F.col(f"{b}.size")
+    na, nb = F.col(size_a), F.col(size_b)
     least = least_overlap(na, nb, percent)
     return (F.least(na, nb) * 100 >= F.greatest(na, nb) * percent) & (na - F.col(pos_a) >= least) & (nb - F.col(pos_b) >= least)
 
@@ -282,7 +282,7 @@ def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, double
                         arrays.append(own_codes.view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(parts, pa.int64()), pa.array(arrays, pa.list_(pa.int64()))], ["cid", "part", "codes"])
 
-    cut = found.mapInArrow(segments, "cid long, part long, codes array<bigint>")
+    cut = found.mapInArrow(released(segments), "cid long, part long, codes array<bigint>")
     cut = stored((cut.join(wanted, "cid", "left_semi") if unnamed else cut).dropDuplicates(["cid", "part"]), "join-segments")
     left, right = cut.select(F.col("cid").alias("a"), "part", F.col("codes").alias("left")), cut.select(F.col("cid").alias("b"), "part", F.col("codes").alias("right"))
     cuts = F.greatest(F.lit(0), F.ceil(F.log2(F.greatest("na", "nb") / F.lit(float(FRAGMENT))))).cast("long")
@@ -317,42 +317,58 @@ def links(docs: DataFrame, n: int = WORDS, percent: int = PERCENT) -> tuple[Data
     ends = made.where("ends").groupBy("cid").agg(F.max("token").alias("ends"))
     own = made.where("NOT ends").groupBy("cid").agg(F.collect_set("token").alias("tokens"))
     own = stored(own.join(ends, "cid").join(classes, "cid").select("cid", F.struct("size", "ends").alias("set"), "tokens"), "join-own")
-    lists = stored(made.where("NOT ends").groupBy("token", "cid").agg(F.min("pos").alias("pos")).join(own.select("cid", "set"), "cid"), "join-lists")
-    edges = docs.sparkSession.createDataFrame([], "a long, b long")
+    lists = stored(made.where("NOT ends").groupBy("token", "cid").agg(F.min("pos").alias("pos")).join(classes, "cid"), "join-lists")
+    labels = docs.sparkSession.createDataFrame([], "cid long, label long")
+    wide = stored(lists.groupBy("token").agg(F.count("*").alias("k")).where(f"k > {LONG}").select("token"), "join-wide")
+    small = lists.join(wide, "token", "left_anti")
+    apart = stored(lists.join(wide, "token").withColumn("label", F.col("cid")), "join-apart")
 
     def judged(pairs: DataFrame) -> DataFrame:
-        """pairs(a, b, sa, sb), a pair once: the ones that link."""
-        x, y = own.select(F.col("cid").alias("a"), F.col("tokens").alias("ta")), own.select(F.col("cid").alias("b"), F.col("tokens").alias("tb"))
+        """pairs(a, b), a pair once: the ones that link."""
+        x, y = own.select(F.col("cid").alias("a"), F.col("set").alias("sa"), F.col("tokens").alias("ta")), own.select(F.col("cid").alias("b"), F.col("set").alias("sb"), F.col("tokens").alias("tb"))
         both = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("ta", "tb")))
         both = both.where(possible("sa", "sb", F.col("both"), percent)).select("a", "b", F.col("sa.size").alias("na"), F.col("sb.size").alias("nb"))
-        return stored(verified(docs, texts, stored(both, "join-candidates"), levels, doubles, n, percent), "join-links")
+        return verified(docs, texts, stored(both, "join-candidates"), levels, doubles, n, percent)
+
+    def labelled(pairs: DataFrame) -> DataFrame:
+        """pairs(a, b) with the labels la and lb of their ends, where these differ."""
+        la, lb = labels.select(F.col("cid").alias("a"), F.col("label").alias("la")), labels.select(F.col("cid").alias("b"), F.col("label").alias("lb"))
+        out = pairs.join(la, "a", "left").join(lb, "b", "left").select("a", "b", F.coalesce("la", "a").alias("la"), F.coalesce("lb", "b").alias("lb"))
+        return out.where("la <> lb")
+
+    def taken_in(found: DataFrame) -> DataFrame:
+        """The labels once the links found are known: labels are joined, not all their members."""
+        new = components(labelled(found).select(F.col("la").alias("a"), F.col("lb").alias("b")).distinct())
+        old = labels.join(new.select(F.col("cid").alias("label"), F.col("label").alias("to")), "label", "left").select("cid", F.coalesce("to", "label").alias("label"))
+        return stored(old.unionByName(new.join(labels, "cid", "left_anti")), "join-labels")
 
     before = float("inf")
-    apart, rows = lists.withColumn("label", F.col("cid")), max(lists.count(), 100_000)
+    rows = max(apart.count(), 100_000)
     for turn in range(ROUNDS):
-        own_label = apart.groupBy("token", "label").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64("cid", F.lit(turn)).alias("x"), "cid", "label", "set", "pos")).alias("hub"))
+        own_label = apart.groupBy("token", "label").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64("cid", F.lit(turn)).alias("x"), "cid", "label", "size", "pos")).alias("hub"))
         rest = own_label.groupBy("token").agg(F.sum("c").alias("k"), F.sum(F.col("c") * F.col("c")).alias("same"), F.min("hub").alias("hub")).where("k * k > same")
-        rest = stored(rest.select("token", "k", "hub", ((F.col("k") * F.col("k") - F.col("same")) / 2).alias("pairs")), "join-hubs")
+        rest = stored(rest.select("token", "hub", ((F.col("k") * F.col("k") - F.col("same")) / 2).alias("pairs")), "join-hubs")
         now = rest.agg(F.sum("pairs")).first()[0] or 0
-        if turn and (now <= PAIRS * rows or now > 0.9 * before):  # few enough, or no longer falling
+        if now <= PAIRS * rows and turn or not now or now > 0.9 * before:  # few enough, or no longer falling
             break
-        before, rest = now, rest.where("k > 2")
-        pairs = apart.join(rest.select("token", "hub"), "token").where((F.col("label") != F.col("hub.label")) & placed("set", "hub.set", "pos", "hub.pos", percent))
-        first = F.col("cid") < F.col("hub.cid")
-        pairs = pairs.select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b"), F.when(first, F.col("set")).otherwise(F.col("hub.set")).alias("sa"), F.when(first, F.col("hub.set")).otherwise(F.col("set")).alias("sb")).distinct()
-        found = judged(pairs)
+        before = now
+        pairs = apart.join(rest.select("token", "hub"), "token").where((F.col("label") != F.col("hub.label")) & placed("size", "hub.size", "pos", "hub.pos", percent))
+        found = stored(judged(pairs.select(F.least("cid", "hub.cid").alias("a"), F.greatest("cid", "hub.cid").alias("b")).distinct()), "join-links")
         if found.isEmpty():
             break
-        edges = stored(edges.unionByName(found), "join-edges")
-        labels = components(edges)
-        apart = stored(lists.join(labels, "cid", "left").select("token", "cid", "pos", "set", F.coalesce("label", "cid").alias("label")), "join-apart")
+        labels = taken_in(found)
+        apart = stored(apart.drop("label").join(labels, "cid", "left").select("token", "cid", "pos", "size", F.coalesce("label", "cid").alias("label")), "join-apart")
+
+    def paired(part: DataFrame, label: bool) -> DataFrame:
+        x, y = (part.select("token", *[F.col(c).alias(f"{c}_{k}") for c in part.columns if c != "token"]) for k in "ab")
+        near = (F.col("cid_a") < F.col("cid_b")) & placed("size_a", "size_b", "pos_a", "pos_b", percent)
+        near = near & (F.col("label_a") != F.col("label_b")) if label else near
+        return x.join(y, "token").where(near).select(F.col("cid_a").alias("a"), F.col("cid_b").alias("b"))
+
     mixed = apart.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("token")
-    left = apart.join(mixed, "token")
-    x, y = (left.select("token", F.col("cid").alias(k), F.col("label").alias(f"l{k}"), F.col("set").alias(f"s{k}"), F.col("pos").alias(f"p{k}")) for k in "ab")
-    rest = x.join(y, "token").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & placed("sa", "sb", "pa", "pb", percent)).select("a", "b", "sa", "sb").distinct()
-    found = judged(rest)
-    edges = stored(edges.unionByName(found), "join-edges")
-    return texts, classes, components(edges)
+    rest = labelled(paired(small, False).unionByName(paired(apart.join(mixed, "token"), True)).distinct()).select("a", "b")
+    labels = taken_in(stored(judged(rest), "join-links"))
+    return texts, classes, labels
 
 
 def near_duplicates(docs: DataFrame, n: int = WORDS, percent: int = PERCENT) -> DataFrame:
