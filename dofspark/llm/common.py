@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
+import gc
 import uuid
 import zlib
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -50,6 +54,27 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def released(run):
+    """run, a function for mapInArrow, that gives memory back at its end: workers stay, and other stages need the room."""
+
+    @functools.wraps(run)
+    def outer(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release_memory()
+
+    return outer
+
+
+def release_memory() -> None:
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc has it
+    if trim:
+        trim(0)
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-cases A-Z only; the plain lower() is exact, and faster, where all is ASCII."""
     return F.when(F.octet_length(c) == F.length(c), F.lower(c)).otherwise(F.translate(c, UPPER, LOWER))

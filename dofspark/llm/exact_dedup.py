@@ -12,7 +12,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_dir, stored
+from .common import released, shared_dir, stored
 
 #: Entries a bucket holds before it is split; most bits of the key that the directory looks at.
 CAPACITY, MOST_BITS = 4096, 16
@@ -88,7 +88,7 @@ def entries(docs: DataFrame) -> DataFrame:
             )
             part += len(docs)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(released(run), SCHEMA)
 
 
 def build_index(found: DataFrame, capacity: int = CAPACITY) -> str:

@@ -12,9 +12,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ranked, stored
+from .common import ranked, released, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 1_000_000, 40, 4000
+CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 800_000, 40, 3000
 MARKS = b".,;:!?|&%*$#"
 
 
@@ -109,7 +109,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY) -> DataFr
             columns = list(zip(*out, strict=True)) or [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(cut, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(released(cut), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 class Openings:
@@ -199,4 +199,4 @@ def packed(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY) -> DataFr
             places = [pa.array(run[:, 3] + nth // run[:, 4]), pa.array(run[:, 5] + nth % run[:, 4] * length)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *places], [*batch.schema.names[:-1], "sequence_id", "offset"])
 
-    return rows.mapInArrow(place, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+    return rows.mapInArrow(released(place), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")

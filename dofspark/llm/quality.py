@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_of_id
+from .common import crc_of_id, release_memory
 
 #: Features; labelled documents that the model is fitted on at most; folds that are held out of it; kept from this score.
 BITS, SAMPLE, FOLDS, KEEP_FROM = 20, 5000, 5, 0.3
@@ -152,8 +152,11 @@ def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
-    def score(texts: pd.Series) -> pd.Series:
-        return pd.Series([sent.value.score(t) for t in texts], dtype="float64")
+    def score(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for texts in batches:
+            yield pd.Series([sent.value.score(t) for t in texts], dtype="float64")
+        _codes.clear()
+        release_memory()
 
     return docs.withColumn(name, score(F.col("text")))
 
