@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import released, stored
+from .common import stored
 from .components import components
 
 WORDS, PERCENT = 5, 75
@@ -75,9 +75,9 @@ def shingles(words: list[bytes], n: int = WORDS) -> np.ndarray:
     return np.unique(run)
 
 
-def cuts_for(size: int) -> int:
-    """A pair's sets are cut by the leading bits of the codes, so many bits that fragments hold FRAGMENT codes or so."""
-    return max(0, math.ceil(math.log2(size / FRAGMENT))) if size else 0
+def cuts_for(size: int, fragment: int) -> int:
+    """A pair's sets are cut by the leading bits of the codes, so many bits that fragments hold `fragment` codes or so."""
+    return max(0, math.ceil(math.log2(size / fragment))) if size else 0
 
 
 def prefix_length(n: int, percent: int = PERCENT) -> int:
@@ -137,7 +137,7 @@ def texts_and_sketch(docs: DataFrame, n: int, percent: int) -> DataFrame:
         for at, own in counts.items():
             yield pa.RecordBatch.from_arrays([*(pa.nulls(1, t) for t in kinds[:4]), pa.array([at], kinds[4]), pa.array([zlib.compress(own.tobytes(), 1)], kinds[5])], names)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(released(run), "doc_id long, cid long, full binary, size long, at long, bits binary")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, cid long, full binary, size long, at long, bits binary")
 
 
 def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
@@ -153,9 +153,9 @@ def frequency_levels(parts: DataFrame) -> tuple[np.ndarray, int]:
         yield pa.RecordBatch.from_arrays([pa.array(got, pa.int64()), pa.array([zlib.compress(v.astype(np.uint16).tobytes(), 1) for v in got.values()], pa.binary())], ["at", "bits"])
 
     slices = parts.where("at IS NOT NULL").select("at", "bits")
-    slices = slices.repartition("at", F.pmod(F.xxhash64("bits"), F.lit(16))).mapInArrow(released(add), "at long, bits binary")
+    slices = slices.repartition("at", F.pmod(F.xxhash64("bits"), F.lit(16))).mapInArrow(add, "at long, bits binary")
     counts = np.zeros(COUNTERS, np.uint16)
-    for row in slices.repartition("at").mapInArrow(released(add), "at long, bits binary").toLocalIterator():
+    for row in slices.repartition("at").mapInArrow(add, "at long, bits binary").toLocalIterator():
         counts[row["at"] * SLICE : (row["at"] + 1) * SLICE] = np.frombuffer(zlib.decompress(row["bits"]), np.uint16)
     mean = float(counts.mean(dtype=np.float64))
     of_count = np.minimum(12 * np.log2(np.maximum(np.arange(65536), 1)), 255).astype(np.uint8)
@@ -218,9 +218,9 @@ def shared_prefixes(docs: DataFrame, levels, doubles, n: int, percent: int) -> D
             if len(new):
                 carry = (token[-1], cid[-1], bool(out[new[-1]]), pos[new[-1]])
 
-    posted = docs.select("text").mapInArrow(released(post), "token long, cid long, pos int, part int")
+    posted = docs.select("text").mapInArrow(post, "token long, cid long, pos int, part int")
     dealt = posted.repartition("token", "part").sortWithinPartitions("token", "cid", "part")
-    return dealt.mapInArrow(released(shared), "token long, cid long, pos int, ends boolean")
+    return dealt.mapInArrow(shared, "token long, cid long, pos int, ends boolean")
 
 
 def enough(low: Column, a: Column, b: Column, percent: int) -> Column:
@@ -253,6 +253,7 @@ def possible(a: str, b: str, both: Column, percent: int) -> Column:
 
 def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, doubles, n: int, percent: int) -> DataFrame:
     """a, b of the pairs(a, b, na, nb) that link: overlaps are counted fragment by fragment and summed for each pair."""
+    fragment = FRAGMENT
     wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct(), "join-wanted")
     holders = stored(texts.join(wanted, "cid").groupBy("cid").agg(F.min("doc_id").alias("doc_id")), "join-holders")
     few = F.broadcast(holders) if holders.count() <= MOST_SENT else holders
@@ -273,7 +274,7 @@ def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, double
                 elif own != cid:  # another row with that doc_id
                     continue
                 codes = shingles(words, n)
-                for cuts in {cuts_for(len(codes)), cuts_for(-(-100 * len(codes) // percent))}:
+                for cuts in range(cuts_for(len(codes), fragment), cuts_for(100 * len(codes) // percent, fragment) + 1):
                     part = (codes >> np.uint64(64 - cuts)).astype(np.int64) if cuts else np.zeros(len(codes), np.int64)
                     starts = np.flatnonzero(np.diff(part, prepend=-1))
                     for at, own_codes in zip(starts.tolist(), np.split(codes, starts[1:]), strict=True):
@@ -282,10 +283,10 @@ def verified(docs: DataFrame, texts: DataFrame, pairs: DataFrame, levels, double
                         arrays.append(own_codes.view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(parts, pa.int64()), pa.array(arrays, pa.list_(pa.int64()))], ["cid", "part", "codes"])
 
-    cut = found.mapInArrow(released(segments), "cid long, part long, codes array<bigint>")
+    cut = found.mapInArrow(segments, "cid long, part long, codes array<bigint>")
     cut = stored((cut.join(wanted, "cid", "left_semi") if unnamed else cut).dropDuplicates(["cid", "part"]), "join-segments")
     left, right = cut.select(F.col("cid").alias("a"), "part", F.col("codes").alias("left")), cut.select(F.col("cid").alias("b"), "part", F.col("codes").alias("right"))
-    cuts = F.greatest(F.lit(0), F.ceil(F.log2(F.greatest("na", "nb") / F.lit(float(FRAGMENT))))).cast("long")
+    cuts = F.greatest(F.lit(0), F.ceil(F.log2(F.greatest("na", "nb") / F.lit(float(fragment))))).cast("long")
     cutting = pairs.withColumn("cuts", cuts).join(left.withColumn("cuts", F.shiftright("part", 40)), ["a", "cuts"])
     counted = cutting.join(right, ["b", "part"]).select("a", "b", "na", "nb", F.size(F.array_intersect("left", "right")).cast("long").alias("n"))
     summed = counted.groupBy("a", "b", "na", "nb").agg(F.sum("n").alias("n"))
