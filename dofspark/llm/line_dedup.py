@@ -66,7 +66,8 @@ def dedup_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least_docs: i
     A line's key is the line stripped of ASCII blanks with A-Z lower-cased. Keys of at least least_length code points in
     at least least_docs documents lose their lines everywhere but in the document with the largest doc_id. Rows that
     share a doc_id are one document for counting, and each keeps or loses its own lines; a null doc_id ranks lowest.
-    Null and empty texts are one empty line and stay as they are."""
+    Null and empty texts are one empty line and stay as they are. Columns named like those added here are replaced."""
+    docs = docs.drop("n_lines", "n_dropped", "dropped", "_text", "_lines", "_doc", "_hash")
     bitmaps = drop_bitmaps(repeated_lines(stored(line_hashes(docs, least_length), "line-hashes"), least_docs))
     bitmaps = bitmaps.select(F.col("doc_id").alias("_doc"), F.col("_text").alias("_hash"), "dropped")
     keyed = docs.withColumn("_text", F.xxhash64(F.coalesce("text", F.lit(""))))

@@ -63,7 +63,9 @@ def mix_copies(docs: DataFrame, percent: int = 150, most: int = 2) -> DataFrame:
 
 
 def mixed(docs: DataFrame, percent: int = 150, most: int = 2) -> DataFrame:
-    """The mix itself: docs' rows, each as often as mix_copies says; other columns stay."""
+    """The mix itself: docs' rows, each as often as mix_copies says; other columns stay, but for names that begin with _
+    and are used here."""
+    docs = docs.drop("_key", "_copies", "_rows", "_one", "_k", "_own", "_copy")
     copies = mix_copies(docs, percent, most).groupBy("doc_id", "_key", "source").agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows"))
     keyed = docs.withColumn("_key", F.xxhash64("text")).alias("d")
     c = copies.alias("c")
