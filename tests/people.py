@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 
 from dofspark.operators.tensor import Graph
 
-IRIS = {"kind", "dislikes", "follows", "pastime"}
+IRIS = {"kind", "dislikes", "follows", "pastime", "knows"}
 ROWS = [
     *[(u, "kind", "Human") for u in ("u1", "u2", "u3")], ("u1", "pastime", "AUTO"), ("u3", "pastime", "AUTO"), ("u1", "label", "L1"), ("u2", "label", "L2"), ("u3", "label", "L3"),
     ("u1", "contact", "m1"), ("u3", "contact", "m2"), ("u3", "contact", "m3"), ("u1", "years", "18"), ("u2", "years", "99"), ("u3", "years", "28"),
