@@ -269,3 +269,37 @@ def test_fingerprints(docs, nothing):
         exact = len(a & b) / len(a | b) if a | b else 1.0
         assert abs(r["near_edited"] - exact) <= (1e-9 if len(a | b) <= 128 else 0.15)
     assert fingerprint.fingerprints(nothing).count() == 0
+
+
+def test_lm_counts_of_every_segment_in_shards(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    keys = {bytes([1 + int(rng.integers(30))]) + bytes(rng.integers(97, 101, int(rng.integers(1, 6))).astype(np.uint8)) + b" " for _ in range(400)}
+    n = {k: int(rng.integers(0, 4)) for k in keys}
+    monkeypatch.setattr(lm_score, "SHARD_KEYS", 40)
+    shards = lm_score.sharded(spark.createDataFrame([(bytearray(k), c) for k, c in n.items()], "key binary, n long"))
+    bridges = lm_score.bridges_of(shards)
+    force = {}  # by the text's kind or its leading byte, the word so far and the bits so far
+    for k, c in n.items():
+        for at in range(1, len(k)):
+            for bit in range(8):
+                for lead in (("kind", (k[0] - 1) // lm_score.STATES), ("lead", k[0])):
+                    force.setdefault((*lead, k[1:at], k[at] >> 8 - bit, bit), [0, 0])[k[at] >> 7 - bit & 1] += c
+    parts = {}
+    for r in shards.collect():
+        parts.setdefault(r["shard"], []).append(bytes(r["key"]))
+    assert len(parts) > 5 and len(bridges.names)
+    for own in parts.values():
+        for part, _, exact, _, _, _ in lm_score.Shard(own, np.array([n[k] for k in own], float), 0, bridges):
+            want = [[], []]
+            for k in (own[i] for i in part):
+                for at in range(1, len(k)):
+                    for bit in range(8):
+                        for to, lead in zip(want, (("kind", (k[0] - 1) // lm_score.STATES), ("lead", k[0])), strict=True):
+                            to.append(force[*lead, k[1:at], k[at] >> 8 - bit, bit])
+            for got, w in zip(exact, want, strict=True):
+                assert (got.T == np.array(w)).all()
+
+
+def test_lm_tables_follow_the_training_keys():
+    assert lm_score.slots_of(lm_score.growth(100)) == lm_score.SLOTS
+    assert lm_score.slots_of(lm_score.growth(100_000_000)) > 10 * lm_score.SLOTS
