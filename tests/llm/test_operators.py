@@ -303,3 +303,16 @@ def test_lm_counts_of_every_segment_in_shards(spark, monkeypatch):
 def test_lm_tables_follow_the_training_keys():
     assert lm_score.slots_of(lm_score.growth(100)) == lm_score.SLOTS
     assert lm_score.slots_of(lm_score.growth(100_000_000)) > 10 * lm_score.SLOTS
+
+
+def test_lm_kinds_see_all_training_texts(spark):
+    texts = [(i, f"alpha beta gamma alpha w{i % 5}") for i in range(40)] + [(40 + i, f"uno dos tres uno p{i % 5}") for i in range(40)]
+    rows = spark.createDataFrame(texts, "doc_id long, text string")
+    train = [(i, t) for i, t in texts if zlib.crc32(str(i).encode()) % 7 != 2]
+    kinds = lm_score.fit_kinds(rows, 7, 2, sample=4)
+    words, of_kind = lm_score.kind_sums(rows, kinds, 7, 2)
+    assert of_kind.sum() == len(train) and words.sum() == sum(len(t.split()) for _, t in train)
+    again = lm_score.Kinds.estimated(words, of_kind)
+    assert np.allclose(again.words, kinds.words, atol=1e-5) and np.allclose(again.share, kinds.share, atol=1e-5)  # settled over all texts
+    few = lm_score.fit_kinds(rows.where("doc_id < 8"), 7, 2)
+    assert np.ptp(few.words) > 0  # no other rule for a small corpus
