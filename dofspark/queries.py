@@ -234,6 +234,95 @@ def graph_set_operations(spark, sf_dir):
     return out[0].unionByName(out[1]).unionByName(out[2])
 
 
+# the tensor and the changes on whole tables
+
+IN_NATION = f"(SELECT {C} AS s,'nation/'||c_nationkey AS o FROM customer UNION ALL SELECT {S},'nation/'||s_nationkey FROM supplier)"
+COLUMNS = {
+    "region": ("is_a *", "regionName r_name"), "nation": ("is_a *", "nationName n_name", "inRegion n_regionkey"),
+    "customer": ("is_a *", "custName c_name", "inNation c_nationkey", "custBalance c_acctbal", "segment c_mktsegment"),
+    "supplier": ("is_a *", "suppName s_name", "inNation s_nationkey", "suppBalance s_acctbal"),
+    "part": ("is_a *", "partName p_name", "brand p_brand", "partType p_type", "size p_size", "retailPrice p_retailprice"),
+    "orders": ("is_a *", "placedBy o_custkey", "status o_orderstatus", "totalPrice o_totalprice", "orderDate o_orderdate", "priority o_orderpriority"),
+}
+
+
+def counted(orders: str = "orders", more: str = "") -> str:
+    """SQL for the triples of each predicate of profile core, with these orders."""
+    parts = [f"SELECT '{x.split()[0]}' AS p,count({x.split()[1]}) AS n FROM {orders if t == 'orders' else t}" for t, own in COLUMNS.items() for x in own]
+    return f"SELECT p,CAST(sum(n) AS BIGINT) AS n FROM ({' UNION ALL '.join(parts)}{more}) GROUP BY p HAVING sum(n)>0"
+
+
+def core(spark: SparkSession, sf_dir: str) -> Graph:
+    return loaded(spark, sf_dir, "core")
+
+
+def by_predicate(g: Graph, df: DataFrame | None = None) -> DataFrame:
+    return decoded(g, (g.tensor.df if df is None else df).groupBy("p").agg(F.count("*").alias("n")))
+
+
+NATION = Term("nation/2")
+for _name, (_given, _sql) in {
+    "s": ({"s": "nation/2"}, "SELECT unnest(['is_a','nationName','inRegion']) AS p,unnest(['Nation',n_name,'region/'||n_regionkey]) AS o FROM nation WHERE n_nationkey=2"),
+    "p": ({"p": "inNation"}, f"SELECT s,o FROM {IN_NATION}"), "o": ({"o": NATION}, f"SELECT s,'inNation' AS p FROM {IN_NATION} WHERE o='nation/2'"),
+    "sp": ({"s": "customer/0", "p": "inNation"}, f"SELECT o FROM {IN_NATION} WHERE s='customer/0'"), "so": ({"s": "customer/0", "o": NATION}, f"SELECT 'inNation' AS p FROM {IN_NATION} WHERE s='customer/0' AND o='nation/2'"),
+    "po": ({"p": "inNation", "o": NATION}, f"SELECT s FROM {IN_NATION} WHERE o='nation/2'"), "spo": ({"s": "customer/0", "p": "inNation", "o": NATION}, f"SELECT count(*)>0 AS found FROM {IN_NATION} WHERE s='customer/0' AND o='nation/2'"),
+}.items():
+    query(f"tensor_contract_{_name}_core", _sql)(partial(lambda spark, sf_dir, a: (lambda g: decoded(g, g.tensor.contract(**numbers(g, **a))))(core(spark, sf_dir)), a=_given))
+query("project_s_core", f"SELECT 'region/'||r_regionkey AS s FROM region UNION ALL SELECT {N} FROM nation UNION ALL SELECT {C} FROM customer UNION ALL SELECT {S} FROM supplier UNION ALL SELECT {P} FROM part UNION ALL SELECT {O} FROM orders")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("s")))(core(spark, sf_dir)))
+query("project_p_core", f"SELECT p FROM ({counted()})")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("p")))(core(spark, sf_dir)))
+query("nnz_core", f"SELECT CAST(sum(n) AS BIGINT) AS n FROM ({counted()})")(lambda spark, sf_dir: core(spark, sf_dir).tensor.df.agg(F.count("*").alias("n")))
+query("nnz_by_predicate_core", counted())(lambda spark, sf_dir: by_predicate(core(spark, sf_dir)))
+for _n in (1, 3, 8, 64):
+    query(f"chunks_{_n}_core", counted())(partial(lambda spark, sf_dir, k: (lambda g: by_predicate(g, sum_reduce([c.rules() for c in g.tensor.chunks(k)])))(core(spark, sf_dir)), k=_n))
+query("packed_scan_sp_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE s='customer/0'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, s="customer/0", p="inNation")))))(core(spark, sf_dir)))
+query("packed_scan_o_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE o='nation/2'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, o=NATION)))))(core(spark, sf_dir)))
+query("packed_roundtrip_core", counted())(lambda spark, sf_dir: (lambda g: by_predicate(g, packed.unpack(packed.pack(g.tensor.df))))(core(spark, sf_dir)))
+for _by in ("plain", "spo", "pos", "osp", "sliced"):
+    query(f"layout_{_by}_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION}")(
+        partial(lambda spark, sf_dir, by: (lambda g: decoded(g, (g.tensor.sliced() if by == "sliced" else g.tensor.layout(None if by == "plain" else by)).df.where(F.col("p") == numbers(g, p="inNation")["p"])))(core(spark, sf_dir)), by=_by)
+    )
+
+
+def order_triples(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
+    return tables.from_table(spark.read.parquet(f"{sf_dir}/orders.parquet").where(where), "orders")
+
+
+TENTH, REST = "o_orderkey % 10 = 0", "(SELECT * FROM orders WHERE o_orderkey%10<>0)"
+
+
+@query("u_delete_orders", counted(REST))
+def u_delete_orders(spark, sf_dir):
+    return by_predicate(core(spark, sf_dir).delete(order_triples(spark, sf_dir, TENTH)))
+
+
+@query("u_insert_orders", counted())
+def u_insert_orders(spark, sf_dir):
+    """A tenth of the orders is new to the graph, and the others are there already."""
+    without = core(spark, sf_dir).delete(order_triples(spark, sf_dir, TENTH))
+    return by_predicate(without.insert(order_triples(spark, sf_dir)))
+
+
+@query("u_update_status", f"SELECT {O} AS s,CASE WHEN o_orderkey%10=0 THEN 'X' ELSE o_orderstatus END AS o FROM orders")
+def u_update_status(spark, sf_dir):
+    old = order_triples(spark, sf_dir, TENTH).where("p = 'status'")
+    g = core(spark, sf_dir).update(old, old.withColumn("o", F.col("o").withField("lex", F.lit("X"))))
+    return decoded(g, g.tensor.df.where(F.col("p") == numbers(g, p="status")["p"]).select("s", "o"))
+
+
+@query("u_grow_predicate", counted(more=" UNION ALL SELECT 'reviewed',count(*) FROM orders WHERE o_orderkey%10=0"))
+def u_grow_predicate(spark, sf_dir):
+    new = order_triples(spark, sf_dir, TENTH).where("p = 'status'").withColumn("p", F.lit("reviewed"))
+    return by_predicate(core(spark, sf_dir).insert(new))
+
+
+@query("u_rebuild", "SELECT 0 AS missing,0 AS extra")
+def u_rebuild(spark, sf_dir):
+    """The changed graph against one built anew from the tables: triples that either has alone."""
+    changed = core(spark, sf_dir).delete(order_triples(spark, sf_dir, TENTH)).insert(order_triples(spark, sf_dir)).triples()
+    anew = Graph.from_triples(tables.from_tables(spark, sf_dir, "core")).triples()
+    return anew.exceptAll(changed).agg(F.count("*").alias("missing")).crossJoin(changed.exceptAll(anew).agg(F.count("*").alias("extra")))
+
+
 # the scheduler
 
 FIVE = parse(ALL["d10"][1]).where.patterns
