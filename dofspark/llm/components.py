@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import discard, stored
 
 
 def components(edges: DataFrame, most_turns: int = 60) -> DataFrame:
@@ -14,7 +14,6 @@ def components(edges: DataFrame, most_turns: int = 60) -> DataFrame:
     A large star hangs each larger neighbour of a node on the least of its neighbourhood, a small star does so with the
     smaller ones; after a number of turns that grows with the logarithm of the size only stars are left. Each step
     groups with partial sums and joins, so that a node with many links is not gathered in one place."""
-    spark = edges.sparkSession
     now = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "star")
     state = None
     for _ in range(most_turns):
@@ -24,7 +23,8 @@ def components(edges: DataFrame, most_turns: int = 60) -> DataFrame:
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         hung = large.join(least, "u")
         small = hung.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        now = stored(small, "star")
+        last, now = now, stored(small, "star")
+        discard(last)
         new = now.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))")).first()
         if new == state:
             break
@@ -32,4 +32,6 @@ def components(edges: DataFrame, most_turns: int = 60) -> DataFrame:
     else:
         raise RuntimeError("components did not settle")
     ends = now.select(F.col("v").alias("cid"), F.col("v").alias("label")).distinct()
-    return stored(now.select(F.col("u").alias("cid"), F.col("v").alias("label")).unionByName(ends), "labels") if spark else now
+    out = stored(now.select(F.col("u").alias("cid"), F.col("v").alias("label")).unionByName(ends), "labels")
+    discard(now)
+    return out

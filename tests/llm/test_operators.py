@@ -118,9 +118,37 @@ def components_by_force(rows):
 def test_ngram_join(docs, nothing, spark):
     got = Counter(tuple(r) for r in ngram_join.near_duplicates(docs).select("doc_id", "n_shingles", "component_id").collect())
     assert got == components_by_force(ROWS)
+    kept = ngram_join.one_of_each(docs).select("doc_id", "text").collect()
+    assert Counter(d for d, *_ in kept) == Counter({1: 1, 2: 1, 3: 1, 4: 1, 5: 2, 6: 1, 9: 1, 11: 1, 12: 1, 13: 1, 14: 1})
+    assert ngram_join.one_of_each(nothing).count() == 0
     assert ngram_join.near_duplicates(nothing).count() == 0
 
 
+def test_ngram_join_of_longer_texts(spark):
+    """At the default constants: sets of several fragments, pairs on both sides of the threshold."""
+    rng = np.random.default_rng(11)
+    rows = []
+    for k in range(30):
+        w = words(int(rng.integers(100, 1500)), k + 50).split()
+        for c in range(6):
+            own = list(w)
+            for i in rng.integers(0, len(w), int(len(w) * 0.012 * c)):
+                own[i] = f"new{rng.integers(0, 10**6)}"
+            rows.append((10 * k + c, " ".join(own)))
+    got = Counter(tuple(r) for r in ngram_join.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(5)).collect())
+    assert got == components_by_force(rows)
+
+
+def test_fragments_are_cut_at_nested_pivots_of_one_order():
+    rng = np.random.default_rng(2)
+    order = ngram_join.Order(rng.integers(0, 300, ngram_join.COUNTERS).astype(np.uint16))
+    codes = rng.integers(0, 2**63, 5000, dtype=np.uint64) * np.uint64(2)
+    fine, coarse = order.fragment(codes, 6), order.fragment(codes, 3)
+    assert (fine >> 3 == coarse).all() and len(set(fine.tolist())) > 50
+    by = np.lexsort((codes, order.level(codes)))
+    assert (np.diff(fine[by]) >= 0).all()  # fragments are ranges of the order
+
+
 def test_ngram_join_of_a_large_group(spark, monkeypatch):
     rng = np.random.default_rng(1)
     rows = []
@@ -131,7 +159,6 @@ def test_ngram_join_of_a_large_group(spark, monkeypatch):
         rows.append((k, " ".join(w)))
     rows += [(100 + k, words(30, k)) for k in range(20)]
     monkeypatch.setattr(ngram_join, "LONG", 3)
-    monkeypatch.setattr(ngram_join, "FRAGMENT", 16)
     got = Counter(tuple(r) for r in ngram_join.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == components_by_force(rows)
 
