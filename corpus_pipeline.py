@@ -33,18 +33,9 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps of each group of near duplicates the document with the least doc_id, and one of rows that share it.
-
-    Texts without words link with nothing and stay, each as it is. Rows without a doc_id stay unless they have a
-    component's name."""
-    groups = ngram_join.near_duplicates(docs).select("doc_id", "component_id", "n_shingles")
-    drop = groups.where("n_shingles > 0 AND doc_id <> component_id").select("doc_id").distinct()
-    unnamed = groups.where("doc_id IS NULL AND component_id IS NOT NULL").isEmpty()
-    kept = docs.join(drop, "doc_id", "left_anti")
-    if not unnamed:  # a row without a doc_id goes where a component with a name holds its text
-        held = docs.where("doc_id IS NOT NULL").select("text").distinct()
-        kept = kept.where("doc_id IS NOT NULL").unionByName(kept.where("doc_id IS NULL").join(held, "text", "left_anti").select(kept.columns))
-    return _columns(kept)
+    """Keeps one row of each group of near duplicates, the one with the least doc_id. Rows are told apart by doc_id and
+    text, so a row never goes because another one has its doc_id. Texts without words link with nothing and stay."""
+    return ngram_join.one_of_each(_columns(docs))
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from .common import ranked, released, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 500_000, 40, 2000
+CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 400_000, 40, 2000
 MARKS = b".,;:!?|&%*$#"
 
 

@@ -11,11 +11,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_of_id, release_memory
+from .common import CACHES, crc_of_id, release_memory, released
 
 #: Features; labelled documents that the model is fitted on at most; folds that are held out of it; kept from this score.
 BITS, SAMPLE, FOLDS, KEEP_FROM = 20, 5000, 5, 0.3
-CACHED = 200_000
+CACHED = 100_000
 
 
 class Codes(dict):
@@ -31,6 +31,7 @@ class Codes(dict):
 
 
 _codes, _ends = Codes(), Codes()
+CACHES += [_codes, _ends]
 _MULTIPLY = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -143,7 +144,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, folds: int =
             yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["_label"], pa.array([features(t).tobytes() for t in batch["text"].to_pylist()], pa.binary())], ["doc_id", "label", "found"])
 
     joined = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(chosen.select(F.col("doc_id").cast("long"), F.col("_label").cast("int"))), "doc_id").select("doc_id", "_label", "text")
-    rows = sorted(joined.mapInArrow(numbers, "doc_id long, label int, found binary").collect())
+    rows = sorted(joined.mapInArrow(released(numbers), "doc_id long, label int, found binary").collect())
     return fit([np.frombuffer(r["found"], np.uint32) for r in rows], np.asarray([r["label"] for r in rows]))
 
 
@@ -155,7 +156,6 @@ def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
     def score(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             yield pd.Series([sent.value.score(t) for t in texts], dtype="float64")
-        _codes.clear()
         release_memory()
 
     return docs.withColumn(name, score(F.col("text")))
