@@ -246,11 +246,75 @@ def test_lm_score(spark):
     assert sum(got[i]["score"] for i in test) > sum(got[i]["base_score"] for i in test)
 
 
-def test_lm_chances_of_the_next_byte_add_up():
-    mixer = lm_score.Mixer.fresh(np.zeros(lm_score.SLOTS, np.uint8), np.zeros((2, lm_score.SLOTS), np.uint8))
-    keys = [b"\1ab" + bytes([b]) for b in range(256)]
-    before = mixer.scores([b"\1ab"])[0]
-    assert sum(10 ** (x - before) for x in mixer.scores(keys)) == pytest.approx(1, abs=1e-4)
+def test_lm_edges(spark, docs, nothing):
+    """Null ids, repeated rows, empty and long texts, long words, extra columns; an empty table."""
+    got = lm_score.score_texts(docs).collect()
+    assert Counter((r["doc_id"], r["n_tokens"]) for r in got) == Counter((d, len((t or "").split()) + 1) for d, t, *_ in ROWS)
+    assert all(r["score"] < 0 and r["bits_per_byte"] > 0 for r in got)
+    twice = [r for r in got if r["doc_id"] == 14]
+    assert twice[0] == twice[1]
+    assert lm_score.score_texts(nothing).count() == 0
+
+
+def test_lm_sees_the_order_of_words(spark):
+    """Known phrases score better than the same words in another order, though no word is new."""
+    rng = np.random.default_rng(4)
+    phrases = ["the old house stands by a quiet river", "we saw three small boats leave on monday", "nobody knows when rain will come again"]
+    texts = [" ".join(phrases[int(k)] for k in rng.integers(0, 3, 12)) for _ in range(200)]
+    first = next(i for i in range(1000, 2000) if zlib.crc32(str(i).encode()) % 7 == 2)
+    other = next(i for i in range(first + 1, 2000) if zlib.crc32(str(i).encode()) % 7 == 2)
+    right = " ".join(phrases * 4)
+    mixed = " ".join(rng.permutation(right.split()))
+    got = {r["doc_id"]: r for r in lm_score.score_texts(spark.createDataFrame([*enumerate(texts), (first, right), (other, mixed)], "doc_id long, text string")).collect()}
+    assert got[first]["base_score"] == pytest.approx(got[other]["base_score"])
+    assert got[first]["score"] > 0.5 * got[other]["score"] > got[other]["score"]
+
+
+def test_lm_long_texts_go_on_where_a_part_ends(monkeypatch):
+    words = [f"w{i % 50}" for i in range(5000)]
+    classes = lm_score.Classes([f"w{i}".encode() for i in range(50)], [100] * 50).coded(np.full(1000, 1.0))
+    whole = [p for p, _ in lm_score.pieces(classes, [" ".join(words)])]
+    monkeypatch.setattr(lm_score, "PIECE", 1000)
+    parts = [p for p, _ in lm_score.pieces(classes, [" ".join(words)])]
+    assert len(whole) == 1 and len(parts) > 5
+    assert (np.concatenate([p.ids for p in parts]) == whole[0].ids).all()
+    joined = lambda ps: [np.concatenate([e[3][c] for p in ps for e in lm_score.word_events(classes, p)]) for c in range(4)]
+    assert all((a == b).all() for a, b in zip(joined(parts), joined(whole), strict=True))
+
+
+def test_lm_chances_add_up():
+    """Of all next bytes, and of all classes of a next word, after some learning."""
+    rng = np.random.default_rng(3)
+    words = [bytes(rng.integers(97, 105, int(n)).astype(np.uint8)) for n in rng.integers(1, 6, 3000)]
+    mixer = lm_score.byte_mixer()
+    for *_, slots, context, bit in lm_score.byte_events(words):
+        mixer.learn(slots, context, bit)
+    before = sum(10 ** lm_score.spelled(mixer, [b"ab" + bytes([b]) + bytes([c])])[0] for b in [97] for c in [98])
+    assert 0 < before < 1
+    top = Counter(words).most_common(200)
+    classes = lm_score.Classes([w for w, _ in top], [c for _, c in top]).coded(np.append(np.full(len(lm_score.Classes([w for w, _ in top], [c for _, c in top]).cuts), 5.0), 10))
+    model = lm_score.word_mixer()
+    for _ in range(3):
+        for piece, _ in lm_score.pieces(classes, [" ".join(w.decode() for w in words)]):
+            for *_, slots, context, bit in lm_score.word_events(classes, piece):
+                model.learn(slots, context, bit)
+    total = 0.0
+    for k in range(classes.n + 1):  # each class, then the end, behind the same two words
+        ids = np.asarray([0, 1, len(classes.ids) + k])
+        piece = lm_score.Piece(ids, np.zeros(3, np.int64), (classes.start,) * 3)
+        for _, _, owner, slots, context, bit in lm_score.word_events(classes, piece):
+            total += float(np.exp(model.score(slots, context, bit)[owner == 2].astype(float).sum()))
+    assert total == pytest.approx(1, abs=1e-3)
+
+
+def test_lm_shares_of_a_class_add_up():
+    often = np.asarray([[0, 40, 10, 5], [0, 3, 0, 0]], float)[:, : lm_score.LEAST + 1]
+    counts = np.asarray([40 + 20 + 15 + 100, 3.0])
+    shares = lm_score.Shares.of(counts, often)
+    for k in range(2):
+        known = [c for c in range(1, lm_score.LEAST + 1) for _ in range(int(often[k, c]))] + [100] * (k == 0)
+        seen = (10 ** shares.chance(np.full(len(known), k), np.asarray(known), -np.inf)).sum()
+        assert seen + shares.unseen[k] / shares.total[k] == pytest.approx(1)
 
 
 PAGE = """<!DOCTYPE html><html><head><title>t</title><script>var a="</p>";</script></head><body><nav><a href="/x">menu</a></nav><div class="ad">buy</div>
@@ -296,50 +360,3 @@ def test_fingerprints(docs, nothing):
         exact = len(a & b) / len(a | b) if a | b else 1.0
         assert abs(r["near_edited"] - exact) <= (1e-9 if len(a | b) <= 128 else 0.15)
     assert fingerprint.fingerprints(nothing).count() == 0
-
-
-def test_lm_counts_of_every_segment_in_shards(spark, monkeypatch):
-    rng = np.random.default_rng(8)
-    keys = {bytes([1 + int(rng.integers(30))]) + bytes(rng.integers(97, 101, int(rng.integers(1, 6))).astype(np.uint8)) + b" " for _ in range(400)}
-    n = {k: int(rng.integers(0, 4)) for k in keys}
-    monkeypatch.setattr(lm_score, "SHARD_KEYS", 40)
-    shards = lm_score.sharded(spark.createDataFrame([(bytearray(k), c) for k, c in n.items()], "key binary, n long"))
-    bridges = lm_score.bridges_of(shards)
-    force = {}  # by the text's kind or its leading byte, the word so far and the bits so far
-    for k, c in n.items():
-        for at in range(1, len(k)):
-            for bit in range(8):
-                for lead in (("kind", (k[0] - 1) // lm_score.STATES), ("lead", k[0])):
-                    force.setdefault((*lead, k[1:at], k[at] >> 8 - bit, bit), [0, 0])[k[at] >> 7 - bit & 1] += c
-    parts = {}
-    for r in shards.collect():
-        parts.setdefault(r["shard"], []).append(bytes(r["key"]))
-    assert len(parts) > 5 and len(bridges.names)
-    for own in parts.values():
-        for part, _, exact, _, _, _ in lm_score.Shard(own, np.array([n[k] for k in own], float), 0, bridges):
-            want = [[], []]
-            for k in (own[i] for i in part):
-                for at in range(1, len(k)):
-                    for bit in range(8):
-                        for to, lead in zip(want, (("kind", (k[0] - 1) // lm_score.STATES), ("lead", k[0])), strict=True):
-                            to.append(force[*lead, k[1:at], k[at] >> 8 - bit, bit])
-            for got, w in zip(exact, want, strict=True):
-                assert (got.T == np.array(w)).all()
-
-
-def test_lm_tables_follow_the_training_keys():
-    assert lm_score.slots_of(lm_score.growth(100)) == lm_score.SLOTS
-    assert lm_score.slots_of(lm_score.growth(100_000_000)) > 10 * lm_score.SLOTS
-
-
-def test_lm_kinds_see_all_training_texts(spark):
-    texts = [(i, f"alpha beta gamma alpha w{i % 5}") for i in range(40)] + [(40 + i, f"uno dos tres uno p{i % 5}") for i in range(40)]
-    rows = spark.createDataFrame(texts, "doc_id long, text string")
-    train = [(i, t) for i, t in texts if zlib.crc32(str(i).encode()) % 7 != 2]
-    kinds = lm_score.fit_kinds(rows, 7, 2, sample=4)
-    words, of_kind = lm_score.kind_sums(rows, kinds, 7, 2)
-    assert of_kind.sum() == len(train) and words.sum() == sum(len(t.split()) for _, t in train)
-    again = lm_score.Kinds.estimated(words, of_kind)
-    assert np.allclose(again.words, kinds.words, atol=1e-5) and np.allclose(again.share, kinds.share, atol=1e-5)  # settled over all texts
-    few = lm_score.fit_kinds(rows.where("doc_id < 8"), 7, 2)
-    assert np.ptp(few.words) > 0  # no other rule for a small corpus
