@@ -329,6 +329,48 @@ def test_html(spark):
     assert all(r["n_chars"] == len(r["text"]) for r in got.values())
 
 
+def extracted(spark, pages):
+    return {r["page_id"]: r["text"] for r in html_extract.extract(spark.createDataFrame(pages, "page_id long, url string, html string").withColumn("text", F.lit(1))).collect()}
+
+
+def test_alignment_decides_what_is_template(spark):
+    """A text that all of a host's pages have in one place is the template's, however long it is; a host of copies of one
+    page has no template."""
+    long = "the same long start of a paragraph " * 20
+    page = "<body><article><h1>Title {0}</h1><div>Share this story</div><p>" + long + "and its own end {0}</p><p>more of {0}</p></article></body>"
+    pages = [(k, f"http://a.org/{k}", page.format(k)) for k in range(5)] + [(10 + k, f"http://b.org/{k}", page.format(7)) for k in range(5)]
+    got = extracted(spark, pages)
+    assert got[3] == f"Title 3\n{long}and its own end 3\nmore of 3"
+    assert got[12] == f"Title 7\nShare this story\n{long}and its own end 7\nmore of 7"
+
+
+def test_hosts_without_article(spark):
+    story = "a story is told here in many plain words"
+    reply = "<div><b>Reader {0}</b><span>on monday</span><div>what a long reply this is, longer than the story itself, and on it goes {0}</div></div>"
+    page = "<body><div class='top'><a href='/'>Home</a></div><div class='x'>Our site</div><div class='y'><h2>Head {0}</h2><p>" + story + " {0}</p><p>second {0}</p></div><div class='z'>" + "".join(reply.replace("{0}", f"{{0}}{c}") for c in "abc") + "</div></body>"
+    got = extracted(spark, [(k, f"http://c.org/{k}", page.format(k)) for k in range(4)])
+    assert got[2] == f"Head 2\n{story} 2\nsecond 2"
+    alone = extracted(spark, [(1, "http://d.org/1", "<div><p>" + story + " and so on until it ends</p></div><div>" + reply.format(1) * 2 + "</div>")])
+    assert alone[1] == story + " and so on until it ends"
+
+
+def test_html_edges(spark):
+    deep = "<div>" * 1500 + "the deepest words" + "</div>" * 1500
+    wide = "".join(f"<p class='c{chr(97 + k % 7)}'>part {k}</p><div>between {k}</div>" for k in range(900))
+    pages = [(1, "http://e.org/1", f"<article>{deep}</article>"), (2, "http://e.org/2", f"<article>{wide}</article>"), (3, "http://e.org/3", f"<article>{wide}x</article>"), (4, "http://e.org/4", ""), (4, "http://e.org/4", ""), (None, None, None)]
+    got = html_extract.extract(spark.createDataFrame(pages, "page_id long, url string, html string")).collect()
+    by = {r["page_id"]: r["text"] for r in got}
+    assert len(got) == 6 and by[1] == "the deepest words" and by[2].count("\n") == 1799 and by[2].startswith("part 0\nbetween 0\npart 1") and by[4] == "" == by[None]
+    assert html_extract.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_wrappers_too_large_to_send(spark, monkeypatch):
+    pages = spark.createDataFrame([(k, f"http://H{k % 3}.org/{k}" if k else None, PAGE.replace("five", f"five{k}")) for k in range(30)], "page_id long, url string, html string")
+    sent = sorted(map(tuple, html_extract.extract(pages).collect()))
+    monkeypatch.setattr(html_extract, "MOST_SENT", 0)
+    assert sorted(map(tuple, html_extract.extract(pages).collect())) == sent
+
+
 def test_wrappers_have_optional_and_repeated_groups():
     a = html_extract.wrapper_of(html_extract.parse("<body><ul><li>a</li><li>b</li></ul><p>x</p></body>"))
     b = html_extract.wrapper_of(html_extract.parse("<body><ul><li>c</li></ul></body>"))
