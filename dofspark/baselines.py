@@ -11,18 +11,14 @@ from pyspark.sql import functions as F
 
 from .model import Expr, Pattern, Term, Var
 from .operators.bindings import UNIT, Bindings, Context, crossed, filtered, join, relation, solve_bgp
-from .operators.tensor import LAYOUTS, TripleTensor
+from .operators.tensor import LAYOUTS, PAGE, TripleTensor
 from .util import fresh_path, stored
 
-_copies: dict[tuple[int, str], DataFrame] = {}
-
-
 def _cached(ctx: Context, name: str, make: Callable[[], DataFrame]) -> DataFrame:
-    """A baseline's own storage is built once for a graph."""
-    key = (id(ctx.graph), name)
-    if key not in _copies:
-        _copies[key] = make()
-    return _copies[key]
+    """A baseline's own storage is built once for a graph, and goes with it."""
+    if name not in ctx.graph.copies:
+        ctx.graph.copies[name] = make()
+    return ctx.graph.copies[name]
 
 
 def _settled(ctx: Context, b: Bindings, filters: list[Expr]) -> Bindings:
@@ -55,7 +51,7 @@ def triple_table(ctx: Context, patterns: list[Pattern], filters: list[Expr]) ->
     return _settled(ctx, Bindings(ctx.graph.spark.sql(sql), names), filters)
 
 
-def permutation(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> Bindings:
+def permutation(ctx: Context, patterns: list[Pattern], filters: list[Expr], first: Callable[[Pattern], Bindings | None] = lambda t: None) -> Bindings:
     """Six sorted copies; each pattern reads the one whose order starts with its constants. Merge joins, small ones first."""
 
     def source(t: Pattern) -> DataFrame:
@@ -63,7 +59,7 @@ def permutation(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> B
         order = next(name for name, o in LAYOUTS.items() if set(o[: len(fixed)]) == fixed)
         return _cached(ctx, f"copy-{order}", lambda: ctx.graph.tensor.layout(order).df)
 
-    parts = [(relation(ctx, t, source(t)), -sum(isinstance(x, Term) for x in t.roles().values()), k) for k, t in enumerate(patterns)]
+    parts = [(first(t) or relation(ctx, t, source(t)), -sum(isinstance(x, Term) for x in t.roles().values()), k) for k, t in enumerate(patterns)]
     return _settled(ctx, _connected([b for b, _, _ in sorted(parts, key=lambda x: x[1:])], "merge"), filters) if parts else solve_bgp(ctx, patterns, filters)
 
 
@@ -93,14 +89,16 @@ def mapreduce(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> Bin
 
 
 def exploration(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> Bindings:
-    """Adjacency lists of nodes, outgoing and incoming; a frontier starts at the most fixed pattern and moves along
-    edges, which shrinks the candidates; a final join forms the rows."""
+    """Adjacency lists of nodes, outgoing and incoming, in pages; a frontier starts at the most fixed pattern and moves
+    along edges, which shrinks the candidates; a final join forms the rows."""
     if not patterns or any(isinstance(t.p, Var) for t in patterns):
         return solve_bgp(ctx, patterns, filters)
 
     def adjacency(at: str, to: str) -> DataFrame:
-        lists = ctx.graph.tensor.df.groupBy(F.col(at).alias("node")).agg(F.collect_list(F.struct("p", F.col(to).alias("to"))).alias("edges"))
-        return stored(lists, "adjacency")
+        edges = ctx.graph.tensor.df.select(F.col(at).alias("node"), "p", F.col(to).alias("to"))
+        pages = edges.groupBy("node").agg(F.ceil(F.count("*") / PAGE).alias("pages"))
+        paged = edges.join(pages, "node").withColumn("page", F.pmod(F.xxhash64("to"), F.col("pages")))
+        return stored(paged.groupBy("node", "page").agg(F.collect_list(F.struct("p", "to")).alias("edges")).drop("page"), "adjacency")
 
     out, into = _cached(ctx, "adjacent-out", lambda: adjacency("s", "o")), _cached(ctx, "adjacent-in", lambda: adjacency("o", "s"))
     frontier: dict[str, DataFrame] = {}
@@ -137,52 +135,70 @@ def exploration(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> B
 
 
 def summary_graph(ctx: Context, patterns: list[Pattern], filters: list[Expr], k: int = 64) -> Bindings:
-    """Nodes in k super-nodes; the patterns are first solved on the distinct super-edges, and triples whose super-nodes
-    are in no solution are left out of the join."""
+    """Nodes in k super-nodes of neighbouring numbers, which terms with a common start share. The patterns are solved on
+    the distinct super-edges until no set of super-nodes shrinks; triples outside the sets stay out of the join."""
     if not patterns or any(isinstance(t.p, Var) for t in patterns):
         return solve_bgp(ctx, patterns, filters)
-    hashed = lambda c: F.pmod(F.xxhash64(c), F.lit(k))
-    summary = _cached(ctx, f"summary-{k}", lambda: stored(ctx.graph.tensor.df.select(hashed("s").alias("s"), "p", hashed("o").alias("o")).distinct(), "summary"))
-    super_of = lambda n: ctx.graph.spark.range(1).select(hashed(F.lit(n).cast("long"))).first()[0]
-    parts, pruned = [], []
-    for t in patterns:
-        rows = summary.where(F.col("p") == ctx.preds.get(t.p.lex, -1))
-        for role in ("s", "o"):
-            x = getattr(t, role)
-            if isinstance(x, Term):
-                rows = rows.where(F.col(role) == super_of(ctx.nodes.get(x, -1)))
-        names = [x.name for x in dict.fromkeys((t.s, t.o)) if isinstance(x, Var)]
-        if t.s == t.o:
-            rows = rows.where("s = o")
-        columns = {getattr(t, r).name: r for r in ("o", "s") if isinstance(getattr(t, r), Var)}
-        parts.append(Bindings(rows.select(*[F.col(columns[v]).alias(v) for v in names]).distinct() if names else rows.limit(1).select(F.lit(1).alias(UNIT)), names))
-    # arc consistency between the super-relations is enough to prune, and never forms their product
-    sets = {v: reduce(lambda a, b: a.intersect(b), [b.df.select(v) for b in parts if v in b.names]) for v in {v for b in parts for v in b.names}}
-    sets = {v: stored(d, "summary-set") for v, d in sets.items()}
+    if "width" not in ctx.graph.copies:
+        ctx.graph.copies["width"] = max(1, -(-((ctx.graph.dictionary.nodes.agg(F.max("id")).first()[0] or 0) + 1) // k))
+    width = ctx.graph.copies["width"]
+    near = lambda c: F.floor(F.col(c) / width)
+    summary = _cached(ctx, f"summary-{k}", lambda: stored(ctx.graph.tensor.df.select(near("s").alias("s"), "p", near("o").alias("o")).distinct(), "summary"))
+    preds = sorted({ctx.preds.get(t.p.lex, -1) for t in patterns})
+    edges: dict[int, set[tuple[int, int]]] = {p: set() for p in preds}
+    for r in summary.where(F.col("p").isin(preds)).collect():  # k * k for each predicate of the query at most
+        edges[r["p"]].add((r["s"], r["o"]))
+    sets: dict[str, set[int]] = {}
+    shrunk = True
+    while shrunk:
+        shrunk = False
+        for t in patterns:
+            allowed = [{ctx.nodes.get(x, -1) // width} if isinstance(x, Term) else sets.get(x.name) for x in (t.s, t.o)]
+            hit = [(s, o) for s, o in edges[ctx.preds.get(t.p.lex, -1)] if (allowed[0] is None or s in allowed[0]) and (allowed[1] is None or o in allowed[1]) and (t.s != t.o or s == o)]
+            for x, found in zip((t.s, t.o), (set(z) for z in zip(*hit, strict=True)) if hit else (set(), set()), strict=True):
+                if isinstance(x, Var) and found != sets.get(x.name):
+                    sets[x.name], shrunk = found, True
+    pruned = []
     for t in patterns:
         own = relation(ctx, t)
         for v in own.names:
-            own = Bindings(own.df.join(F.broadcast(sets[v].select(F.col(v).alias("_super"))), hashed(F.col(v)) == F.col("_super"), "left_semi"), own.names)  # k rows at most
+            own = Bindings(own.df.where(near(v).isin(sorted(sets[v])) if sets[v] else F.lit(False)), own.names)  # k values at most
         pruned.append(own)
     return _settled(ctx, _connected(pruned, None), filters)
 
 
+def eight_indexes(ctx: Context, patterns: list[Pattern], filters: list[Expr]) -> Bindings:
+    """Beside the six sorted copies, two that keep sorted lists in a cell, as a key-value store does: the objects of a
+    subject and the subjects of an object, by predicate. A pattern with a known predicate and one known end reads a cell."""
+
+    def own(t: Pattern) -> Bindings | None:
+        end = {r for r in ("s", "o") if isinstance(getattr(t, r), Term)}
+        if len(end) != 1 or not isinstance(t.p, Term):
+            return None
+        major = end.pop()
+        if f"lists-{major}" not in ctx.graph.copies:
+            ctx.graph.copies[f"lists-{major}"] = ctx.graph.tensor.compressed(major)
+        return relation(ctx, t, ctx.graph.copies[f"lists-{major}"].rules(ctx.preds.get(t.p.lex, -1), ctx.nodes.get(getattr(t, major), -1)))
+
+    return permutation(ctx, patterns, filters, own)
+
+
 BASELINES: dict[str, Callable[[Context, list[Pattern], list[Expr]], Bindings]] = {
-    "triple_table": triple_table, "permutation": permutation, "vertical": vertical, "mapreduce": mapreduce, "exploration": exploration, "summary_graph": summary_graph,
+    "triple_table": triple_table, "permutation": permutation, "vertical": vertical, "mapreduce": mapreduce, "exploration": exploration, "summary_graph": summary_graph, "eight_indexes": eight_indexes,
 }
 
 
 def storage_bytes(ctx: Context) -> dict[str, int]:
-    """Parquet bytes of each strategy's layout."""
+    """Parquet bytes of each strategy's own storage."""
     from .metrics import written_bytes
 
     t = TripleTensor(ctx.graph.tensor.df)
-    path = lambda df: written_bytes(df)
-    own = path(t.df)
-    return {
-        "tensor": own, "triple_table": own, "permutation": sum(path(t.layout(o).df) for o in LAYOUTS), "vertical": path(t.sliced().df), "mapreduce": sum(path(t.layout(o).df) for o in LAYOUTS),
-        "exploration": path(t.df.groupBy("s").agg(F.collect_list(F.struct("p", "o")))) + path(t.df.groupBy("o").agg(F.collect_list(F.struct("p", "s")))), "summary_graph": sum(path(t.layout(o).df) for o in LAYOUTS),
-    }
+    own = written_bytes(t.df)
+    six = sum(written_bytes(t.layout(o).df) for o in LAYOUTS)
+    lists = written_bytes(t.compressed("s").lists) + written_bytes(t.compressed("o").lists)
+    k = max(1, -(-((ctx.graph.dictionary.nodes.agg(F.max("id")).first()[0] or 0) + 1) // 64))
+    summary = written_bytes(t.df.select(F.floor(F.col("s") / k).alias("s"), "p", F.floor(F.col("o") / k).alias("o")).distinct())
+    return {"tensor": own, "triple_table": own, "permutation": six, "vertical": written_bytes(t.sliced().df), "mapreduce": own, "exploration": lists, "summary_graph": six + summary, "eight_indexes": six + lists}
 
 
 __all__ = ["BASELINES", "crossed", "fresh_path", "storage_bytes"]

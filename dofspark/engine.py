@@ -64,10 +64,21 @@ class Engine:
         q = parse(text)
         return algebra.select(self._of(q), q, types, self.options, BASELINES[name])
 
+    def construct(self, text: str) -> Engine:
+        """An engine on the graph that a CONSTRUCT query makes, with whole terms."""
+        q = parse(text)
+        return Engine(Graph.from_triples(algebra.constructed(self._of(q), q, self.options)), self.options)
+
     def explain(self, text: str) -> DataFrame:
         q = parse(text)
         return dof.explain(self.graph.spark, dof.schedule(patterns_of(q.where), self.options.tie, "dof" if self.options.policy == "size" else self.options.policy))
 
+    def cached(self) -> Engine:
+        return replace(self, graph=self.graph.cached())
+
+    def compacted(self) -> Engine:
+        return replace(self, graph=self.graph.compacted())
+
     def insert(self, triples: DataFrame) -> Engine:
         return replace(self, graph=self.graph.insert(triples))
 
@@ -90,7 +101,7 @@ class Engine:
         self.graph.triples().createOrReplaceTempView("triples")
         d.nodes.createOrReplaceTempView("nodes")
         d.preds.createOrReplaceTempView("preds")
-        for row in d.preds.select("id", "lex").limit(1000).collect():  # a view is a name, not data
+        for row in d.preds.select("id", "lex").toLocalIterator():  # a view is a name, not data
             name = "pairs_" + "".join(c if c.isalnum() else "_" for c in row["lex"])
             pairs = self.graph.tensor.df.where(F.col("p") == row["id"]).select("s", "o")
             d.decode(pairs, {"s": "lex", "o": "lex"}).createOrReplaceTempView(name)

@@ -5,15 +5,16 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .engine import Engine
 from .model import Query
-from .operators import algebra
 from .operators.bindings import Context, Options, evaluate, patterns_of
 from .operators.domains import solve_patterns
-from .operators.tensor import Graph
+from .operators.packed import packed_scan
+from .operators.tensor import Graph, TripleTensor, hadamard
 from .parser import parse
 from .sources import tables
 from .util import fresh_path
@@ -50,32 +51,56 @@ def measure_load(spark: SparkSession, sf_dir: str, profile: str) -> tuple[float,
     return time.perf_counter() - began, graph
 
 
+def memory_bytes(df: DataFrame) -> int:
+    """Bytes that a cached DataFrame takes on the executors, in memory and on their disks."""
+    spark = df.sparkSession
+    before = {r.id() for r in spark._jsc.sc().getRDDStorageInfo()}
+    kept = df.select("*").persist(StorageLevel.MEMORY_AND_DISK)
+    kept.count()
+    size = sum(r.memSize() + r.diskSize() for r in spark._jsc.sc().getRDDStorageInfo() if r.id() not in before)
+    kept.unpersist(blocking=True)
+    return size
+
+
 def measure_footprint(graph: Graph) -> dict[str, int]:
-    """Bytes on disk of the tensor and its dictionary, and what the tensor takes over 24 and over 16 bytes a triple."""
-    n, tensor = graph.tensor.nnz(), written_bytes(graph.tensor.df)
-    return {"nnz": n, "tensor": tensor, "nodes": written_bytes(graph.dictionary.nodes), "preds": written_bytes(graph.dictionary.preds), "over_24": tensor - 24 * n, "over_16": tensor - 16 * n}
+    """Bytes of the cached tensor, of tensor and dictionary on disk, and the overhead: what the cached tensor takes over
+    the 20 bytes of a triple's numbers (8, 4 and 8), below 0 where columns compress."""
+    n, cached = graph.tensor.nnz(), memory_bytes(graph.tensor.df)
+    return {"nnz": n, "memory": cached, "overhead": cached - 20 * n, "tensor": written_bytes(graph.tensor.df), "nodes": written_bytes(graph.dictionary.nodes), "preds": written_bytes(graph.dictionary.preds)}
 
 
 def measure_query(engine: Engine, text: str, runs: int = 10, mode: str = "warm", baseline: str | None = None) -> float:
-    """Mean seconds over the runs, input and output included. cold: nothing cached in Spark before each run; the
-    operating system's own cache can't be emptied from here."""
-    ask = lambda: drained(engine.baseline(baseline, text) if baseline else engine.sparql(text))
+    """Mean seconds over the runs, input and output included. cold: the tensor is read from its files at each run (the
+    operating system's own cache can't be emptied from here). warm: the tensor is in the executors' memory, and one run
+    goes before."""
+    own = engine.cached() if mode == "warm" and not baseline else engine
+    ask = lambda: drained(own.baseline(baseline, text) if baseline else own.sparql(text))
     if mode == "warm":
         ask()
-    spent = 0.0
-    for _ in range(runs):
-        if mode == "cold":
-            engine.graph.spark.catalog.clearCache()
-        spent += timed(ask)
+    spent = sum(timed(ask) for _ in range(runs))
+    if own is not engine:
+        own.graph.tensor.df.unpersist()
     return spent / runs
 
 
 def speedups(engine: Engine, texts: dict[str, str], baseline: str, runs: int = 3) -> dict[str, float]:
-    """Baseline time over ours: mean and greatest."""
-    ratio = [measure_query(engine, t, runs, baseline=baseline) / measure_query(engine, t, runs) for t in texts.values()]
+    """Baseline time over ours: mean and greatest. Both read files, and the baseline's own storage is there already."""
+    ours = {k: measure_query(engine, t, runs, "cold") for k, t in texts.items()}
+    ratio = []
+    for k, t in texts.items():
+        drained(engine.baseline(baseline, t))
+        ratio.append(measure_query(engine, t, runs, "cold", baseline) / ours[k])
     return {"mean": sum(ratio) / len(ratio), "max": max(ratio)}
 
 
+def replicated(graph: Graph, times: int) -> Graph:
+    """The graph so many times over: each copy has node numbers of its own, and the first one those of the dictionary."""
+    width = (graph.dictionary.nodes.agg(F.max("id")).first()[0] or 0) + 1
+    copies = graph.tensor.df.withColumn("_k", F.explode(F.sequence(F.lit(0), F.lit(times - 1))))
+    rows = copies.select((F.col("s") + F.col("_k") * width).alias("s"), "p", (F.col("o") + F.col("_k") * width).alias("o"))
+    return Graph(TripleTensor(rows).layout("pos"), graph.dictionary)
+
+
 def _context(graph: Graph, q: Query, options: Options | None = None) -> Context:
     return Context.of(graph, patterns_of(q.where), options)
 
@@ -98,23 +123,33 @@ def tightness(engine: Engine, text: str) -> DataFrame:
     return engine.graph.spark.createDataFrame([(v, forward[v].count(), fixpoint[v].count(), counts[v]) for v in names], "var string, forward long, fixpoint long, exact long")
 
 
-def scalability(spark: SparkSession, texts: dict[str, str], sizes: dict[str, str], profile: str = "full", runs: int = 3) -> DataFrame:
-    """size, triples, query, seconds."""
-    rows = []
+def scalability(spark: SparkSession, texts: dict[str, str], sizes: dict[str, str], profile: str = "full", runs: int = 3, copies: tuple[int, ...] = (1,)) -> DataFrame:
+    """size, copies, triples, query, rows, seconds: each size, and so many copies of its graph."""
+    out = []
     for size, sf_dir in sizes.items():
         engine = Engine.load(spark, sf_dir, profile)
-        n = engine.graph.tensor.nnz()
-        rows += [(size, n, name, measure_query(engine, text, runs)) for name, text in texts.items()]
-    return spark.createDataFrame(rows, "size string, triples long, query string, seconds double")
+        for k in copies:
+            own = engine if k == 1 else Engine(replicated(engine.graph, k), engine.options)
+            n = own.graph.tensor.nnz()
+            out += [(size, k, n, name, own.sparql(text).count(), measure_query(own, text, runs, "cold")) for name, text in texts.items()]
+    return spark.createDataFrame(out, "size string, copies int, triples long, query string, rows long, seconds double")
 
 
 def operation_profile(graph: Graph) -> DataFrame:
-    """operation, seconds of the basic operations over the whole tensor."""
-    t, p = graph.tensor, graph.dictionary.preds.first()["id"]
-    rows = [
-        ("contract_p", timed(lambda: t.contract(p=p).count())), ("project_s", timed(lambda: t.project("s").count())), ("map_filter", timed(lambda: t.df.where("s % 7 = 0").count())), ("nnz", timed(t.nnz)),
-    ]
-    return graph.spark.createDataFrame(rows, "operation string, seconds double")
+    """operation, rows that it gives, seconds: the basic operations over the whole tensor."""
+    t, d = graph.tensor, graph.dictionary
+    p = d.preds.agg(F.min("id")).first()[0]
+    node = t.df.agg(F.min("s").alias("n")).first()["n"]
+    made = {
+        "nnz": lambda: t.nnz(), "contract_p": lambda: t.contract(p=p).count(), "contract_s": lambda: t.contract(s=node).count(), "contract_o": lambda: t.contract(o=node).count(), "project_s": lambda: t.project("s").count(),
+        "map_filter": lambda: t.map_filter("o", d.nodes, F.col("num") >= 0).count(), "hadamard": lambda: hadamard(t.contract(p=p).select("s"), t.project("s")).count(), "packed_scan": lambda: packed_scan(graph.packed(), p=p).count(),
+    }
+    rows = []
+    for name, action in made.items():
+        began = time.perf_counter()
+        n = action()
+        rows.append((name, n, time.perf_counter() - began))
+    return graph.spark.createDataFrame(rows, "operation string, rows long, seconds double")
 
 
 def compare(df: DataFrame, oracle: DataFrame) -> bool:
@@ -122,4 +157,4 @@ def compare(df: DataFrame, oracle: DataFrame) -> bool:
     return df.exceptAll(oracle.select(*df.columns)).isEmpty() and oracle.select(*df.columns).exceptAll(df).isEmpty()
 
 
-__all__ = ["algebra", "compare", "drained", "measure_footprint", "measure_load", "measure_query", "measure_query_memory", "operation_profile", "scalability", "speedups", "tightness", "timed", "written_bytes"]
+__all__ = ["compare", "drained", "measure_footprint", "measure_load", "measure_query", "measure_query_memory", "memory_bytes", "operation_profile", "replicated", "scalability", "speedups", "tightness", "timed", "written_bytes"]

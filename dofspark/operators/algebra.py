@@ -4,12 +4,12 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.filters import compile_filter
 from ..model import Query, Term, Var
-from ..terms import NAMES
+from ..terms import NAMES, TERM, validate_triples
 from .bindings import Bindings, Context, Options, evaluate, patterns_of, solve_bgp, with_terms
 from .tensor import Graph
 
@@ -26,22 +26,16 @@ def solve(graph: Graph, q: Query, options: Options | None = None, solver=solve_b
     return ctx, evaluate(ctx, q.where, solver)
 
 
-def ordered(ctx: Context, df: DataFrame, q: Query) -> DataFrame:
-    """Sorted by numbers, then moments, then text, of each key; then cut. Terms of the keys are read before the cut."""
-    if q.order:
-        keys = [v for v, _ in q.order]
-        df = with_terms(ctx, df, keys)
-        sort = []
-        for v, down in q.order:
-            for part in ("num", "ts", "lex"):
-                c = F.col(f"_t_{v}.{part}")
-                sort.append(c.desc_nulls_last() if down else c.asc_nulls_first())
-        df = df.orderBy(*sort)
-    if q.offset:
-        df = df.offset(q.offset)
-    if q.limit is not None:
-        df = df.limit(q.limit)
-    return df
+def order_keys(ctx: Context, df: DataFrame, q: Query) -> tuple[DataFrame, list]:
+    """df with columns for what its rows are sorted by (numbers, then moments, then text, of each key), and the sort."""
+    named_terms = with_terms(ctx, df, list(dict.fromkeys(v for v, _ in q.order)))
+    columns, sort = {}, []
+    for k, (v, down) in enumerate(q.order):
+        for part in ("num", "ts", "lex"):
+            columns[f"_k{k}_{part}"] = F.col(f"_t_{v}.{part}")
+            c = F.col(f"_k{k}_{part}")
+            sort.append(c.desc_nulls_last() if down else c.asc_nulls_first())
+    return named_terms.select(*df.columns, *[c.alias(n) for n, c in columns.items()]), sort
 
 
 def aggregated(ctx: Context, b: Bindings, q: Query, types: dict[str, str]) -> DataFrame:
@@ -87,11 +81,15 @@ def select(graph: Graph, q: Query, types: dict[str, str] | None = None, options:
             df = df.withColumn(v, F.lit(None).cast("long"))
     if q.distinct:
         df = df.select(*dict.fromkeys([*names, *[v for v, _ in q.order]])).distinct()
-    df = ordered(ctx, df, q).select(*names)
-    out = named(ctx, df, {v: types.get(v, "string") for v in names})
-    if q.order and q.limit is None:  # joins of the last step do not keep the order
-        return out
-    return out
+    sort = []
+    if q.order:
+        df, sort = order_keys(ctx, df, q)
+    if q.limit is not None or q.offset:  # cut first: terms of the other columns are read for what is left
+        df = df.orderBy(*sort) if sort else df
+        df = df.offset(q.offset) if q.offset else df
+        df = df.limit(q.limit) if q.limit is not None else df
+    out = named(ctx, df.select(*names, *[c for c in df.columns if c.startswith("_k")]), {v: types.get(v, "string") for v in names})
+    return out.orderBy(*sort).select(*names) if sort else out.select(*names)  # joins that read terms keep no order, so sort last
 
 
 def ask(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
@@ -99,13 +97,26 @@ def ask(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
     return b.df.limit(1).agg((F.count("*") > 0).alias("ok"))
 
 
-def construct(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
-    """The template's triples for each solution, as a set; rows with an unbound part are left out."""
+def constructed(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
+    """The template's triples for each solution, as a set of whole terms, which Graph.from_triples takes; rows with an
+    unbound part are left out, and so are those that break the rules of a triple."""
     ctx, b = solve(graph, q, options)
     df = with_terms(ctx, b.df, b.names)
-    of = lambda x: F.col(f"_t_{x.name}.lex") if isinstance(x, Var) and x.name in b.names else F.lit(x.lex if isinstance(x, Term) else None).cast("string")
-    made = F.array(*[F.struct(of(t.s).alias("s"), of(t.p).alias("p"), of(t.o).alias("o")) for t in q.template])
-    return df.select(F.explode(made).alias("t")).select("t.*").where("s IS NOT NULL AND p IS NOT NULL AND o IS NOT NULL").distinct()
+
+    def of(x) -> Column:
+        if isinstance(x, Var):
+            return F.col(f"_t_{x.name}") if x.name in b.names else F.lit(None).cast(TERM)
+        num = F.lit(x.lex).try_cast("double") if x.datatype in ("integer", "double", "decimal") else F.lit(None).cast("double")
+        parts = (F.lit(x.kind).cast("tinyint"), F.lit(x.lex), F.lit(x.datatype), F.lit(x.lang), num, F.lit(None).cast("timestamp_ntz"))
+        return F.struct(*[p.alias(n) for p, n in zip(parts, NAMES, strict=True)]).cast(TERM)
+
+    made = F.array(*[F.struct(of(t.s).alias("s"), of(t.p)["lex"].alias("p"), of(t.o).alias("o")) for t in q.template])
+    return validate_triples(df.select(F.explode(made).alias("t")).select("t.*")).distinct()
+
+
+def construct(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
+    """The constructed triples as text, as a set."""
+    return constructed(graph, q, options).select(F.col("s.lex").alias("s"), "p", F.col("o.lex").alias("o")).distinct()
 
 
 def describe(graph: Graph, q: Query, options: Options | None = None) -> DataFrame:
@@ -127,4 +138,4 @@ def run(graph: Graph, q: Query, types: dict[str, str] | None = None, options: Op
     return {"select": lambda: select(graph, q, types, options), "ask": lambda: ask(graph, q, options), "construct": lambda: construct(graph, q, options), "describe": lambda: describe(graph, q, options)}[q.kind]()
 
 
-__all__ = ["NAMES", "ask", "construct", "context", "describe", "run", "select", "solve"]
+__all__ = ["NAMES", "ask", "construct", "constructed", "context", "describe", "run", "select", "solve"]

@@ -14,6 +14,7 @@ from ..model import ROLES, Expr, Group, Pattern, Term, Var
 from ..plans.dof import schedule
 from ..terms import NAMES
 from ..util import stored
+from .packed import packed_scan, unpack
 from .tensor import Graph
 
 UNIT = "_unit"
@@ -22,7 +23,9 @@ UNIT = "_unit"
 @dataclass
 class Options:
     """policy, tie: the scheduler's. prereduce: none, forward or fixpoint. shared_scan: one pass over the tensor keeps the
-    rows that any pattern matches. hint: a join hint for all joins."""
+    rows that any pattern matches. hint: a join hint for all joins. eager: sets are written and tested step by step.
+    packed: patterns are masked searches of the packed tensor. chunks: a pattern is matched in so many parts, whose
+    results are added up. most_product: rows that parts without a common variable may make at most."""
 
     policy: str = "dof"
     tie: str = "promotion"
@@ -30,6 +33,10 @@ class Options:
     shared_scan: bool = False
     early_exit: bool = True
     hint: str | None = None
+    eager: bool = False
+    packed: bool = False
+    chunks: int = 1
+    most_product: int = 10**10
     seed: int = 0
 
 
@@ -79,11 +86,15 @@ def patterns_of(g: Group) -> list[Pattern]:
 
 def matches(ctx: Context, t: Pattern, source: DataFrame | None = None) -> DataFrame:
     """Tensor rows s, p, o that agree with the pattern's constants and repeated variables; `none` if one is unknown."""
+    given = {role: ctx.number(role, x) for role, x in t.roles().items() if isinstance(x, Term)}
+    if source is None and ctx.options.packed:
+        source = unpack(packed_scan(ctx.graph.packed(), **{r: n for r, n in given.items() if n is not None}))
+    if source is None and ctx.options.chunks > 1:
+        parts = [matches(replace(ctx, options=replace(ctx.options, chunks=1)), t, c.df) for c in ctx.graph.tensor.chunks(ctx.options.chunks)]
+        return reduce(DataFrame.unionByName, parts)
     rows = ctx.graph.tensor.df if source is None else source
-    for role, x in t.roles().items():
-        if isinstance(x, Term):
-            n = ctx.number(role, x)
-            rows = rows.where(F.col(role) == n) if n is not None else rows.where(F.lit(False))
+    for role, n in given.items():
+        rows = rows.where(F.col(role) == n) if n is not None else rows.where(F.lit(False))
     if isinstance(t.s, Var) and t.s == t.o:
         rows = rows.where("s = o")
     if isinstance(t.p, Var) and t.p.name not in ctx.pred_vars:  # the predicate as a node
@@ -109,23 +120,57 @@ def relation(ctx: Context, t: Pattern, source: DataFrame | None = None) -> Bindi
 
 
 def join(a: Bindings, b: Bindings, how: str = "inner", hint: str | None = None, on: Column | None = None) -> Bindings:
-    """Natural join; an unbound variable agrees with any value."""
+    """Natural join; an unbound variable agrees with any value. Rows are joined apart by which of the shared variables
+    they bind, so that each join has keys, unless a side binds none of them."""
+    shared = [v for v in b.names if v in a.names]
+    loose_a, loose_b = [v for v in shared if v in a.maybe], [v for v in shared if v in b.maybe]
+    if not loose_a and not loose_b or (how != "inner" and loose_b):
+        out = _joined(a, b, how, hint, on, {})
+    else:
+        cases = [(x, y) for x in _cases(loose_a) for y in _cases(loose_b)]
+        parts = [_joined(_bound(a, x), _bound(b, y), how, hint, on, {v: (x.get(v, True), y.get(v, True)) for v in shared}) for x, y in cases]
+        out = replace(parts[0], df=reduce(DataFrame.unionByName, [p.df for p in parts]))
+    names = out.names
+    maybe = (a.maybe | b.maybe) if how == "inner" else a.maybe | b.maybe | (set(b.names) - set(shared))
+    if how == "inner":
+        maybe -= {v for v in shared if v not in a.maybe or v not in b.maybe}
+    return Bindings(out.df, names, maybe - ({v for v in a.names if v not in a.maybe} if how != "inner" else set()))
+
+
+def _cases(names: list[str]) -> list[dict[str, bool]]:
+    """Each way in which the variables can be bound or not."""
+    out: list[dict[str, bool]] = [{}]
+    for v in names:
+        out = [c | {v: on} for c in out for on in (True, False)]
+    return out
+
+
+def _bound(b: Bindings, case: dict[str, bool]) -> Bindings:
+    rows = b.df
+    for v, on in case.items():
+        rows = rows.where(F.col(v).isNotNull() if on else F.col(v).isNull())
+    return replace(b, df=rows)
+
+
+def _joined(a: Bindings, b: Bindings, how: str, hint: str | None, on: Column | None, bound: dict[str, tuple[bool, bool]]) -> Bindings:
+    """bound: whether the sides' rows bind a shared variable; without an entry, what may be unbound is tested row by row."""
     shared = [v for v in b.names if v in a.names]
     right = b.df.select(*[F.col(v).alias(f"_r_{v}") if v in shared else F.col(v) for v in b.df.columns])
     right = right.drop(UNIT) if b.names else right.withColumnRenamed(UNIT, "_unit_r")
     right = right.hint(hint) if hint else right
-    tests = [
-        (F.col(v) == F.col(f"_r_{v}")) if v not in a.maybe | b.maybe else (F.col(v) == F.col(f"_r_{v}")) | F.col(v).isNull() | F.col(f"_r_{v}").isNull() for v in shared
-    ]
+    tests = []
+    for v in shared:
+        same = F.col(v) == F.col(f"_r_{v}")
+        if v in bound:
+            tests += [same] if all(bound[v]) else []
+        else:
+            tests.append(same if v not in a.maybe | b.maybe else same | F.col(v).isNull() | F.col(f"_r_{v}").isNull())
     tests += [on] if on is not None else []
     joined = a.df.join(right, reduce(Column.__and__, tests), how) if tests else a.df.crossJoin(right) if how == "inner" else a.df.join(right, F.lit(True), how)
     for v in shared:
         joined = joined.withColumn(v, F.coalesce(v, f"_r_{v}")) if v in a.maybe | b.maybe else joined
     names = a.names + [v for v in b.names if v not in shared]
-    maybe = (a.maybe | b.maybe) if how == "inner" else a.maybe | b.maybe | (set(b.names) - set(shared))
-    if how == "inner":
-        maybe -= {v for v in shared if v not in a.maybe or v not in b.maybe}
-    return Bindings(joined.select(*names) if names else joined.select(F.lit(1).alias(UNIT)), names, maybe - ({v for v in a.names if v not in a.maybe} if how != "inner" else set()))
+    return Bindings(joined.select(*names) if names else joined.select(F.lit(1).alias(UNIT)), names)
 
 
 def filtered(ctx: Context, b: Bindings, e: Expr) -> Bindings:
@@ -158,7 +203,14 @@ def condition(e: Expr, known: list[str]) -> Column:
     return compile_filter(e, lambda v: F.col(f"_t_{v}") if v in known else nothing, lambda v: F.col(v).isNotNull() if v in known else F.lit(False))
 
 
-def crossed(parts: list[Bindings], hint: str | None = None) -> Bindings:
+def crossed(parts: list[Bindings], hint: str | None = None, most: int | None = None) -> Bindings:
+    """The product of parts without a common variable; more than `most` rows are refused before any is made."""
+    if most is not None and len(parts) > 1:
+        rows = 1
+        for b in parts:
+            rows *= b.df.count()
+        if rows > most:
+            raise ValueError(f"parts without a common variable would make {rows} rows; options.most_product is {most}")
     return reduce(lambda a, b: join(a, b, hint=hint), parts)
 
 
@@ -175,7 +227,8 @@ def solve_bgp(ctx: Context, patterns: list[Pattern], filters: list[Expr] = (), b
     """Joins the patterns in schedule order. Parts without a common variable stay apart until one connects them; only
     parts that never meet are crossed, at the end. Filters run as soon as their variables are there."""
     opt = ctx.options
-    steps = schedule(patterns, opt.tie, opt.policy, bound, size=lambda t: float(ctx.graph.tensor.df.where(F.col("p") == ctx.preds.get(t.p.lex, -1)).count()) if isinstance(t.p, Term) else float("inf"), seed=opt.seed)
+    counts = ctx.graph.predicate_counts(set(ctx.preds.values())) if opt.policy == "size" else {}
+    steps = schedule(patterns, opt.tie, opt.policy, bound, size=lambda t: float(counts.get(ctx.preds.get(t.p.lex), 0)) if isinstance(t.p, Term) else float("inf"), seed=opt.seed)
     source = shared_rows(ctx, patterns) if opt.shared_scan and patterns else None
     domains = {}
     if opt.prereduce != "none" and patterns:
@@ -201,7 +254,7 @@ def solve_bgp(ctx: Context, patterns: list[Pattern], filters: list[Expr] = (), b
         for b in near:
             own = join(b, own, hint=opt.hint)
         parts.append(settle(own))
-    out = crossed(parts, opt.hint) if parts else Bindings(ctx.graph.spark.range(1).select(F.lit(1).alias(UNIT)), [])
+    out = crossed(parts, opt.hint, opt.most_product) if parts else Bindings(ctx.graph.spark.range(1).select(F.lit(1).alias(UNIT)), [])
     out = settle(out)
     for e in todo:
         out = filtered(ctx, out, e)
@@ -261,10 +314,17 @@ def minus(left: Bindings, right: Bindings) -> Bindings:
     if not shared:
         return left
     away = right.df.select(*[F.col(v).alias(f"_r_{v}") for v in shared]).distinct()
-    agree = reduce(Column.__and__, [(F.col(v) == F.col(f"_r_{v}")) if v not in left.maybe | right.maybe else F.coalesce(F.col(v) == F.col(f"_r_{v}"), F.lit(True)) for v in shared])
-    if any(v in left.maybe | right.maybe for v in shared):
-        agree &= reduce(Column.__or__, [F.col(v) == F.col(f"_r_{v}") for v in shared])
-    return replace(left, df=left.df.join(away, agree, "left_anti"))
+    out = left.df
+    for case in _cases([v for v in shared if v in right.maybe]):  # right rows by what they bind: each anti-join has keys
+        own, keys = away, [v for v in shared if case.get(v, True)]
+        for v, on in case.items():
+            own = own.where(F.col(f"_r_{v}").isNotNull() if on else F.col(f"_r_{v}").isNull())
+        kept = []
+        for mine in _cases([v for v in keys if v in left.maybe]):
+            rows, on = _bound(replace(left, df=out), mine).df, [v for v in keys if mine.get(v, True)]
+            kept.append(rows.join(own, reduce(Column.__and__, [F.col(v) == F.col(f"_r_{v}") for v in on]), "left_anti") if on else rows)
+        out = reduce(DataFrame.unionByName, kept)
+    return replace(left, df=out)
 
 
 __all__ = ["ROLES", "Bindings", "Context", "Options", "crossed", "evaluate", "filtered", "join", "matches", "minus", "optional", "patterns_of", "relation", "solve_bgp", "union"]

@@ -55,11 +55,12 @@ class Dictionary:
         """With the terms and predicates of more triples; old numbers stay."""
         new = _terms(triples).join(self.nodes.select("key"), "key", "left_anti")
         start = (self.nodes.agg(F.max("id")).first()[0] or 0) + 1 if not self.nodes.isEmpty() else 0
-        nodes = self.nodes.unionByName(numbered(new, ["key"], "nodes-new", start))
+        more = stored(numbered(new, ["key"], "nodes-new", start), "nodes-more")  # beside what is there
+        nodes = self.nodes.unionByName(more)
         fresh = triples.select(F.col("p").alias("lex")).distinct().join(self.preds.select("lex"), "lex", "left_anti")
         p_start = (self.preds.agg(F.max("id")).first()[0] or 0) + 1 if not self.preds.isEmpty() else 0
         preds = self.preds.select("id", "lex").unionByName(numbered(fresh, ["lex"], "preds-new", p_start).select(F.col("id").cast("int").alias("id"), "lex"))
-        nodes, preds = stored(nodes, "nodes"), stored(bridged(preds, nodes), "preds")
+        preds = stored(bridged(preds, nodes), "preds")
         return Dictionary(nodes, preds, preds.count() <= MOST_SENT)
 
 

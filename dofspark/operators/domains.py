@@ -8,11 +8,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.filters import compile_filter
-from ..model import Expr, Group, Pattern, Var
+from ..model import Expr, Group, Pattern, Term, Var
 from ..plans.dof import schedule
 from ..terms import NAMES
 from ..util import stored
-from .bindings import Context, _ops, matches
+from .bindings import Context, _ops, evaluate, matches, solve_bgp
+
+#: Tensor scans in the plan of a set of the lazy pass, beyond which the set is written.
+MOST_SCANS = 12
 
 Domains = dict[str, DataFrame]  # a variable without an entry is not bound yet; an empty set is a set
 
@@ -56,50 +59,89 @@ def closed_holds(ctx: Context, t: Pattern) -> bool:
     return not matches(ctx, t).limit(1).isEmpty()
 
 
-def solve_patterns(ctx: Context, patterns: list[Pattern], filters: list[Expr], mode: str = "forward", max_rounds: int = 20) -> Domains:
-    """variable -> set of numbers (`id`). If a step finds nothing, all sets are empty."""
+def solve_patterns(ctx: Context, patterns: list[Pattern], filters: list[Expr], mode: str = "forward") -> Domains:
+    """variable -> set of numbers (`id`). If a step finds nothing, all sets are empty.
+
+    forward: one pass in schedule order. It stays one plan, which a single job tests for empty sets at the end, unless
+    options.eager has each step written and tested. fixpoint: sweeps go on until no set shrinks; as sets only shrink,
+    that ends."""
     steps = schedule(patterns, ctx.options.tie, ctx.options.policy, seed=ctx.options.seed)
     domains: Domains = {}
+    scans: dict[str, int] = {}
     names = list(dict.fromkeys(v for t in patterns for v in t.variables()))
     nothing = ctx.graph.spark.range(0).select("id")
+    eager = ctx.options.eager or mode == "fixpoint"
 
-    def keep(new: Domains) -> bool:
-        """Takes new sets over; false if one is empty."""
-        fresh = {v: stored(d, "domain") for v, d in apply_filters(ctx, new, filters).items()}
+    def keep(new: Domains, eager: bool, cost: int = 1) -> bool:
+        """Takes new sets over; false if one is known to be empty."""
+        fresh = apply_filters(ctx, new, filters)
+        if eager or cost > MOST_SCANS:
+            fresh, cost = {v: stored(d, "domain") for v, d in fresh.items()}, 1
         domains.update(fresh)
-        return not ctx.options.early_exit or not any(d.isEmpty() for d in fresh.values())
+        scans.update(dict.fromkeys(fresh, cost))
+        return not (eager and ctx.options.early_exit) or not any(d.isEmpty() for d in fresh.values())
 
     for step in steps:
-        if not step.pattern.variables():
+        own = step.pattern.variables()
+        if not own:
             if not closed_holds(ctx, step.pattern):
                 return dict.fromkeys(names, nothing)
-        elif not keep(apply_pattern(ctx, step.pattern, domains)):
+        elif not keep(apply_pattern(ctx, step.pattern, domains), eager, 1 + sum(scans.get(v, 0) for v in own)):
             return dict.fromkeys(names, nothing)
     if mode == "fixpoint":
-        sizes = {v: domains[v].count() for v in names}
-        for _ in range(max_rounds):
+        sizes: dict[str, int] = {}
+        while sizes != (sizes := {v: domains[v].count() for v in names}):
             for step in [*steps, *steps[::-1]]:
-                if step.pattern.variables() and not keep(apply_pattern(ctx, step.pattern, domains, prune=True)):
+                if step.pattern.variables() and not keep(apply_pattern(ctx, step.pattern, domains, prune=True), True):
                     return dict.fromkeys(names, nothing)
-            now = {v: domains[v].count() for v in names}
-            if now == sizes:
-                break
-            sizes = now
-    if any(domains[v].isEmpty() for v in names):
-        return dict.fromkeys(names, nothing)
+    if names:
+        full = reduce(DataFrame.unionByName, [domains[v].limit(1).select(F.lit(v).alias("var")) for v in names])
+        if full.count() < len(names):
+            return dict.fromkeys(names, nothing)
     return domains
 
 
+def solve_per_value(ctx: Context, patterns: list[Pattern], filters: list[Expr], var: str) -> Domains:
+    """The sets as they are when a shared variable takes its values one after the other: each value is put into the
+    patterns as a constant, what it leads to is kept if nothing is empty, and the sets of all values are united. One job
+    for each value: the joins of solve_bgp do the same for all values at once; this is for small sets."""
+    first = next(t for t in patterns if var in t.variables())
+    values = matches(ctx, first).select(F.col(_role_of(first, var)).cast("long").alias("id")).distinct()
+    parts: list[Domains] = []
+    for row in values.toLocalIterator():
+        one = Term(f"_value_{row['id']}")
+        put = lambda x, one=one: one if x == Var(var) else x
+        own = Context(ctx.graph, ctx.nodes | {one: row["id"]}, ctx.preds, ctx.pred_vars, ctx.options)
+        found = solve_bgp(own, [Pattern(put(t.s), t.p, put(t.o)) for t in patterns], [e for e in filters if var not in e.variables()])
+        picked = ctx.graph.spark.range(row["id"], row["id"] + 1)
+        picked = apply_filters(ctx, {var: picked}, filters)[var]
+        if not picked.isEmpty() and not found.df.isEmpty():
+            parts.append({var: picked} | {v: found.df.select(F.col(v).alias("id")).distinct() for v in found.names})
+    names = list(dict.fromkeys(v for t in patterns for v in t.variables()))
+    nothing = ctx.graph.spark.range(0).select("id")
+    return {v: reduce(DataFrame.unionByName, [p[v] for p in parts], nothing).distinct() for v in names}
+
+
+def alternatives(g: Group) -> list[Group]:
+    """The conjunctive groups that a group stands for: one branch of every union, without or with each optional part."""
+    out = [Group(g.patterns, g.filters)]
+    both = lambda a, b: Group(a.patterns + b.patterns, a.filters + b.filters)
+    for branches in g.unions:
+        out = [both(c, x) for c in out for b in branches for x in alternatives(b)]
+    return out + [both(c, x) for c in out for part in g.optionals for x in alternatives(part)]
+
+
+def subtracts(g: Group) -> bool:
+    return bool(g.minuses) or any(subtracts(x) for x in [*(b for u in g.unions for b in u), *g.optionals])
+
+
 def solve_group(ctx: Context, g: Group, mode: str = "forward") -> Domains:
-    """Sets of a group: unions branch by branch and then the union for each variable; an optional part adds what solving
-    the patterns together with it gives."""
-    parts = [solve_patterns(ctx, g.patterns, g.filters, mode)] if g.patterns else []
-    branches = [b for u in g.unions for b in u]
-    if g.patterns and branches:  # a join over a union: each branch together with the patterns
-        parts = [solve_group(ctx, Group(g.patterns + b.patterns, g.filters + b.filters, b.unions, b.optionals), mode) for b in branches]
-    else:
-        parts += [solve_group(ctx, b, mode) for b in branches]
-    parts += [solve_group(ctx, Group(g.patterns + x.patterns, g.filters + x.filters, x.unions, x.optionals), mode) for x in g.optionals]
+    """Sets of a group: each of its alternatives is solved, and then the union for each variable is taken. Sets cannot
+    tell which rows a MINUS takes away, so a group with one is solved exactly and its columns are the sets."""
+    if subtracts(g):
+        found = evaluate(ctx, g)
+        return {v: found.df.where(F.col(v).isNotNull()).select(F.col(v).alias("id")).distinct() for v in found.names}
+    parts = [solve_patterns(ctx, a.patterns, a.filters, mode) for a in alternatives(g) if a.patterns]
     names = list(dict.fromkeys(v for p in parts for v in p))
     return {v: reduce(DataFrame.unionByName, [p[v] for p in parts if v in p]).distinct() for v in names}
 
@@ -112,4 +154,4 @@ def domains_long(ctx: Context, domains: Domains, names: list[str]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-__all__ = ["Column", "Domains", "apply_filters", "apply_pattern", "closed_holds", "domains_long", "solve_group", "solve_patterns"]
+__all__ = ["Column", "Domains", "apply_filters", "apply_pattern", "closed_holds", "domains_long", "solve_group", "solve_patterns", "solve_per_value"]

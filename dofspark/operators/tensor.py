@@ -2,16 +2,20 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, replace
+from dataclasses import dataclass, field, replace
 from functools import reduce
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..util import fresh_path, stored
-from .dictionary import Dictionary, build_dictionary
+from .dictionary import MOST_SENT, Dictionary, build_dictionary
+from .packed import pack
 
 ROLES = ("s", "p", "o")
+#: Numbers in a page of a list, about; changes that a tensor holds beside its base before all is written anew.
+PAGE, MOST_CHANGES = 4096, 16
 LAYOUTS = {"spo": ["s", "p", "o"], "pos": ["p", "o", "s"], "osp": ["o", "s", "p"], "pso": ["p", "s", "o"], "sop": ["s", "o", "p"], "ops": ["o", "p", "s"]}
 
 
@@ -58,12 +62,38 @@ class TripleTensor:
         self.df.repartition("p").write.partitionBy("p").parquet(path)
         return TripleTensor(self.df.sparkSession.read.schema("s long, o long, p int").parquet(path).select(*ROLES))
 
+    def map_filter(self, role: str, nodes: DataFrame, test: Column) -> DataFrame:
+        """The rows whose term in `role` passes a test over the columns of nodes(id, ...)."""
+        picked = nodes.where(test).select(F.col("id").alias(role))
+        return self.df.join(picked, role, "left_semi").select(*ROLES)
+
+    def compressed(self, major: str = "s") -> CompressedTensor:
+        """Row-compressed (major s) or column-compressed (major o): a predicate's sorted minor numbers for each major one.
+        A long list is cut into pages by a hash, so that a hub is not gathered in one row."""
+        minor = "o" if major == "s" else "s"
+        pages = self.df.groupBy("p", major).agg(F.ceil(F.count("*") / PAGE).alias("_pages"))
+        rows = self.df.join(pages, ["p", major]).withColumn("page", F.pmod(F.xxhash64(minor), F.col("_pages")).cast("int"))
+        lists = rows.groupBy("p", major, "page").agg(F.sort_array(F.collect_list(minor)).alias("list"))
+        return CompressedTensor(stored(lists.repartitionByRange("p", major).sortWithinPartitions("p", major, "page"), f"tensor-{major}-lists"), major)
+
     def chunks(self, n: int) -> list[TripleTensor]:
         """n disjoint parts whose sum is the tensor."""
         part = F.pmod(F.xxhash64(*ROLES), F.lit(n))
         return [TripleTensor(self.df.where(part == k)) for k in range(n)]
 
 
+@dataclass
+class CompressedTensor:
+    lists: DataFrame  # p, major, page, list
+    major: str
+
+    def rules(self, p: int | None = None, at: int | None = None) -> DataFrame:
+        """s, p, o of all lists, or of one predicate's, or of one major number's."""
+        rows = self.lists if p is None else self.lists.where(F.col("p") == p)
+        rows = rows if at is None else rows.where(F.col(self.major) == at)
+        return rows.select("p", self.major, F.explode("list").alias("o" if self.major == "s" else "s")).select(*ROLES)
+
+
 def hadamard(a: DataFrame, b: DataFrame) -> DataFrame:
     """Numbers in both of two one-column vectors."""
     name = a.columns[0]
@@ -81,10 +111,12 @@ def any_nonempty(parts: list[DataFrame]) -> bool:
 
 @dataclass
 class Graph:
-    """A tensor with its dictionary."""
+    """A tensor with its dictionary. `copies` holds what other strategies have built from it, as long as it lives."""
 
     tensor: TripleTensor
     dictionary: Dictionary
+    changes: int = 0
+    copies: dict = field(default_factory=dict, repr=False, compare=False)
 
     @property
     def spark(self) -> SparkSession:
@@ -105,16 +137,46 @@ class Graph:
         """s, p, o with whole terms."""
         return self.dictionary.decode(self.dictionary.decode(self.tensor.df, {"p": "lex"}, predicate=True), {"s": "term", "o": "term"}).select(*ROLES)
 
+    def _changed(self, df: DataFrame, dictionary: Dictionary) -> Graph:
+        out = Graph(TripleTensor(df), dictionary, self.changes + 1)
+        return out.compacted() if out.changes >= MOST_CHANGES else out
+
     def insert(self, triples: DataFrame) -> Graph:
-        """With triples that it lacks; new terms and properties extend the dimensions."""
+        """With triples that it lacks; new terms and properties extend the dimensions. What is new is written beside the
+        base, sorted like it, and what is there stays as it is."""
         triples = stored(triples, "delta")
         d = self.dictionary.grown(triples)
-        new = d.encode(triples).distinct().join(self.tensor.df, list(ROLES), "left_anti")
-        return Graph(TripleTensor(stored(self.tensor.df.select(*ROLES).unionByName(new.select(*ROLES)), "tensor")), d)
+        new = d.encode(triples).distinct().join(self.tensor.df, list(ROLES), "left_anti").select(*ROLES)
+        order = LAYOUTS["pos"]
+        new = stored(new.repartitionByRange(*order).sortWithinPartitions(*order), "tensor-more")
+        return self._changed(self.tensor.df.select(*ROLES).unionByName(new), d)
 
     def delete(self, triples: DataFrame) -> Graph:
-        gone = self.dictionary.encode(triples).distinct()
-        return replace(self, tensor=TripleTensor(stored(self.tensor.df.join(gone, list(ROLES), "left_anti").select(*ROLES), "tensor")))
+        """Without these triples: their numbers are written as tombstones, which an anti-join takes away at each read."""
+        gone = stored(self.dictionary.encode(triples).distinct(), "tensor-gone")
+        return self._changed(self.tensor.df.join(gone, list(ROLES), "left_anti").select(*ROLES), self.dictionary)
+
+    def compacted(self, layout: str = "pos") -> Graph:
+        """Written anew: one sorted base without changes beside it."""
+        return Graph(self.tensor.layout(layout), self.dictionary)
+
+    def cached(self) -> Graph:
+        """With the tensor in the executors' memory (and on their disks beyond it)."""
+        df = self.tensor.df.persist(StorageLevel.MEMORY_AND_DISK)
+        df.count()
+        return replace(self, tensor=TripleTensor(df), copies={})
+
+    def packed(self) -> DataFrame:
+        if "packed" not in self.copies:
+            self.copies["packed"] = stored(pack(self.tensor.df), "tensor-packed")
+        return self.copies["packed"]
+
+    def predicate_counts(self, predicates: set[int]) -> dict[int, int]:
+        """Triples of each of the predicates; one job for those that are not known yet."""
+        known = self.copies.setdefault("counts", {})
+        if todo := sorted(predicates - known.keys()):
+            known |= dict.fromkeys(todo, 0) | {r["p"]: r["n"] for r in self.tensor.df.where(F.col("p").isin(todo)).groupBy("p").agg(F.count("*").alias("n")).collect()}
+        return known
 
     def update(self, old: DataFrame, new: DataFrame) -> Graph:
         return self.delete(old).insert(new)
@@ -127,7 +189,8 @@ class Graph:
 
     @staticmethod
     def open(spark: SparkSession, path: str) -> Graph:
-        d = Dictionary(spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/preds"))
+        preds = spark.read.parquet(f"{path}/preds")
+        d = Dictionary(spark.read.parquet(f"{path}/nodes"), preds, preds.count() <= MOST_SENT)
         return Graph(TripleTensor(spark.read.parquet(f"{path}/tensor")), d)
 
 

@@ -3,23 +3,25 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from . import metrics
+from .baselines import BASELINES
 from .engine import Engine, loaded
 from .model import Pattern, Query, Term, Var
-from .operators import packed
+from .operators import packed, tensor
 from .operators.bindings import Context
+from .operators.domains import domains_long, solve_per_value
 from .operators.tensor import Graph, TripleTensor, hadamard, sum_reduce
 from .parser import parse
 from .plans import dof
 from .sources import tables
 from .streaming import feed
-from .util import stored
+from .util import fresh_path, stored
 from .workloads import ALL, C, N, O, P, S
 
 Call = Callable[[SparkSession, str], DataFrame]
@@ -50,13 +52,13 @@ for _name, (_profile, _text, _types, _sql) in ALL.items():
 
 for _name in ("d10", "d20", "l3", "l5", "b3", "b4"):
     _profile, _text, _types, _sql = ALL[_name]
-    for _base in ("triple_table", "permutation", "vertical", "mapreduce", "exploration", "summary_graph"):
+    for _base in BASELINES:
         query(f"baseline_{_base}_{_name}", _sql)(partial(lambda spark, sf_dir, a, b, c, d: engine(spark, sf_dir, a).baseline(d, b, c), a=_profile, b=_text, c=_types, d=_base))
 for _name in ("d10", "l3", "b4"):
     _profile, _text, _types, _sql = ALL[_name]
     for _key, _options in {
         "no_tie": {"tie": "none"}, "textual": {"policy": "textual"}, "reverse": {"policy": "reverse"}, "random": {"policy": "random"}, "size": {"policy": "size"}, "prereduce_forward": {"prereduce": "forward"},
-        "prereduce_fixpoint": {"prereduce": "fixpoint"}, "shared_scan": {"shared_scan": True}, "merge_joins": {"hint": "merge"},
+        "prereduce_fixpoint": {"prereduce": "fixpoint"}, "shared_scan": {"shared_scan": True}, "merge_joins": {"hint": "merge"}, "broadcast_joins": {"hint": "broadcast"}, "packed": {"packed": True}, "chunks": {"chunks": 4},
     }.items():
         query(f"ablation_{_key}_{_name}", _sql)(partial(lambda spark, sf_dir, a, b, c, d: engine(spark, sf_dir, a, **d).sparql(b, c), a=_profile, b=_text, c=_types, d=_options))
 
@@ -86,27 +88,7 @@ def decoded(g: Graph, df: DataFrame) -> DataFrame:
 
 
 ASIA = Term("region/2")
-CONTRACTIONS = {
-    "s": ({"s": "nation/2"}, f"SELECT DISTINCT p,o FROM {TINY} WHERE s='nation/2'"), "p": ({"p": "inRegion"}, f"SELECT DISTINCT s,o FROM {TINY} WHERE p='inRegion'"), "o": ({"o": ASIA}, f"SELECT DISTINCT s,p FROM {TINY} WHERE o='region/2'"),
-    "sp": ({"s": "nation/2", "p": "inRegion"}, f"SELECT DISTINCT o FROM {TINY} WHERE s='nation/2' AND p='inRegion'"), "so": ({"s": "nation/2", "o": ASIA}, f"SELECT DISTINCT p FROM {TINY} WHERE s='nation/2' AND o='region/2'"),
-    "po": ({"p": "inRegion", "o": ASIA}, f"SELECT DISTINCT s FROM {TINY} WHERE p='inRegion' AND o='region/2'"), "spo": ({"s": "nation/2", "p": "inRegion", "o": ASIA}, f"SELECT count(*)>0 AS found FROM {TINY} WHERE s='nation/2' AND p='inRegion' AND o='region/2'"),
-    "none": ({}, f"SELECT s,p,o FROM {TINY}"),
-}
-for _name, (_given, _sql) in CONTRACTIONS.items():
-    query(f"tensor_contract_{_name}", _sql)(partial(lambda spark, sf_dir, a: (lambda g: decoded(g, g.tensor.contract(**numbers(g, **a))))(tiny(spark, sf_dir)), a=_given))
-for _role in ("s", "p", "o"):
-    query(f"project_{_role}", f"SELECT DISTINCT {_role} FROM {TINY}")(partial(lambda spark, sf_dir, r: (lambda g: decoded(g, g.tensor.project(r)))(tiny(spark, sf_dir)), r=_role))
-
-
-@query("nnz", f"SELECT count(*) AS n FROM {TINY}")
-def nnz(spark, sf_dir):
-    return tiny(spark, sf_dir).tensor.df.agg(F.count("*").alias("n"))
-
-
-@query("nnz_by_predicate", f"SELECT p,count(*) AS n FROM {TINY} GROUP BY p")
-def nnz_by_predicate(spark, sf_dir):
-    g = tiny(spark, sf_dir)
-    return decoded(g, g.tensor.df.groupBy("p").agg(F.count("*").alias("n")))
+query("tensor_contract_none", f"SELECT s,p,o FROM {TINY}")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.contract()))(tiny(spark, sf_dir)))
 
 
 @query("contract_domains", f"SELECT {C} AS s,c_name AS o FROM customer JOIN nation ON c_nationkey=n_nationkey WHERE n_regionkey=2")
@@ -137,75 +119,20 @@ def hadamard_subject_object(spark, sf_dir):
 @query("map_filter", "SELECT CAST(p_size AS DOUBLE) AS num,count(*) AS n FROM part WHERE p_size>=45 GROUP BY 1")
 def map_filter(spark, sf_dir):
     g = loaded(spark, sf_dir, "core")
-    rows = g.tensor.df.where(F.col("p") == numbers(g, p="size")["p"]).select("o")
-    return rows.join(g.dictionary.nodes.select(F.col("id").alias("o"), "num"), "o").where("num >= 45").groupBy("num").agg(F.count("*").alias("n"))
-
-
-for _n in (1, 3, 8, 64):
-    query(f"chunks_{_n}", f"SELECT p,count(*) AS n FROM {TINY} GROUP BY p")(
-        partial(lambda spark, sf_dir, k: (lambda g: decoded(g, sum_reduce([c.rules() for c in g.tensor.chunks(k)]).groupBy("p").agg(F.count("*").alias("n"))))(tiny(spark, sf_dir)), k=_n)
-    )
-
-
-@query("packed_scan_sp", f"SELECT s,p,o FROM {TINY} WHERE s='nation/2' AND p='inRegion'")
-def packed_scan_sp(spark, sf_dir):
-    g = tiny(spark, sf_dir)
-    return decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, s="nation/2", p="inRegion"))))
-
-
-@query("packed_scan_o", f"SELECT s,p,o FROM {TINY} WHERE o='region/2'")
-def packed_scan_o(spark, sf_dir):
-    g = tiny(spark, sf_dir)
-    return decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, o=ASIA))))
+    rows = g.tensor.map_filter("o", g.dictionary.nodes, F.col("num") >= 45).where(F.col("p") == numbers(g, p="size")["p"])
+    return g.dictionary.decode(rows.select(F.col("o").alias("num")), {"num": "num"}).groupBy("num").agg(F.count("*").alias("n"))
 
 
-@query("packed_roundtrip", f"SELECT s,p,o FROM {TINY}")
-def packed_roundtrip(spark, sf_dir):
-    g = tiny(spark, sf_dir)
-    return decoded(g, packed.unpack(packed.pack(g.tensor.df)))
-
-
-for _by in ("plain", "spo", "pos", "osp", "sliced"):
-    query(f"layout_{_by}", f"SELECT s,p,o FROM {TINY} WHERE p='inRegion'")(
-        partial(lambda spark, sf_dir, by: (lambda g: decoded(g, (g.tensor.sliced() if by == "sliced" else g.tensor.layout(None if by == "plain" else by)).df.where(F.col("p") == numbers(g, p="inRegion")["p"])))(tiny(spark, sf_dir)), by=_by)
-    )
-
 # changes
 
-MORE = """SELECT 'nation/'||n_nationkey AS s,'inRegion' AS p,'region/0' AS o FROM nation"""
-
-
 def triples_of(spark, rows: list[tuple[str, str, str]]) -> DataFrame:
-    df = spark.createDataFrame(rows, "a string, p string, b string")
-    of = lambda c: F.struct(F.lit(0).cast("tinyint").alias("kind"), F.col(c).alias("lex"), F.lit("").alias("datatype"), F.lit("").alias("lang"), F.lit(None).cast("double").alias("num"), F.lit(None).cast("timestamp_ntz").alias("ts"))
-    return df.select(of("a").alias("s"), "p", of("b").alias("o"))
-
-
-NEW = [(f"nation/{k}", "inRegion", "region/0") for k in range(25)]
-
-
-@query("insert_if_absent", f"SELECT s,p,o FROM {TINY} UNION SELECT s,p,o FROM ({MORE})")
-def insert_if_absent(spark, sf_dir):
-    g = tiny(spark, sf_dir).insert(triples_of(spark, NEW))
-    return g.triples()
+    return named_triples(spark.createDataFrame(rows, "s string, p string, o string"))
 
 
-@query("delete", f"SELECT s,p,o FROM {TINY} EXCEPT SELECT s,p,o FROM ({MORE})")
-def delete(spark, sf_dir):
-    return tiny(spark, sf_dir).delete(triples_of(spark, NEW)).triples()
-
-
-@query("update", f"(SELECT s,p,o FROM {TINY} WHERE NOT (s='nation/2' AND p='inRegion')) UNION SELECT 'nation/2','inRegion','region/9'")
-def update(spark, sf_dir):
-    g = tiny(spark, sf_dir)
-    old = g.terms().where("s.lex = 'nation/2' AND p = 'inRegion'")
-    return g.update(old, triples_of(spark, [("nation/2", "inRegion", "region/9")])).triples()
-
-
-@query("grow_predicate", f"SELECT p,count(*) AS n FROM (SELECT s,p,o FROM {TINY} UNION ALL SELECT {N},'borders','nation/0' FROM nation) GROUP BY p")
-def grow_predicate(spark, sf_dir):
-    g = tiny(spark, sf_dir).insert(triples_of(spark, [(f"nation/{k}", "borders", "nation/0") for k in range(25)]))
-    return decoded(g, g.tensor.df.groupBy("p").agg(F.count("*").alias("n")))
+def named_triples(df: DataFrame) -> DataFrame:
+    """Triples of s, p, o that name nodes."""
+    of = lambda c: F.struct(F.lit(0).cast("tinyint").alias("kind"), F.col(c).alias("lex"), F.lit("").alias("datatype"), F.lit("").alias("lang"), F.lit(None).cast("double").alias("num"), F.lit(None).cast("timestamp_ntz").alias("ts"))
+    return df.select(of("s").alias("s"), "p", of("o").alias("o"))
 
 
 @query("grow_bridge", "SELECT 'inRegion' AS s,'label' AS o")
@@ -215,25 +142,6 @@ def grow_bridge(spark, sf_dir):
     return Engine(g).sparql("SELECT DISTINCT ?p ?z {?x ?p ?y. ?p :saidOf ?z}").select(F.col("p").alias("s"), F.col("z").alias("o"))
 
 
-@query("save_open", f"SELECT s,p,o FROM {TINY}")
-def save_open(spark, sf_dir):
-    from .util import fresh_path
-
-    path = fresh_path(spark, "saved")
-    Engine(tiny(spark, sf_dir)).save(path)
-    return Engine.open(spark, path).graph.triples()
-
-
-@query("graph_set_operations", f"SELECT 'union' AS kind,count(*) AS n FROM (SELECT s,p,o FROM {TINY} UNION SELECT s,p,o FROM ({MORE})) UNION ALL SELECT 'intersection',count(*) FROM (SELECT s,p,o FROM {TINY} INTERSECT SELECT s,p,o FROM ({MORE})) UNION ALL SELECT 'difference',count(*) FROM (SELECT s,p,o FROM {TINY} EXCEPT SELECT s,p,o FROM ({MORE}))")
-def graph_set_operations(spark, sf_dir):
-    from .operators import tensor
-
-    a, b = tiny(spark, sf_dir), Graph.from_triples(triples_of(spark, NEW))
-    made = {k: getattr(tensor, k)(a, b) for k in ("union", "intersection", "difference")}
-    out = [g.tensor.df.agg(F.lit(k).alias("kind"), F.count("*").alias("n")) for k, g in made.items()]
-    return out[0].unionByName(out[1]).unionByName(out[2])
-
-
 # the tensor and the changes on whole tables
 
 IN_NATION = f"(SELECT {C} AS s,'nation/'||c_nationkey AS o FROM customer UNION ALL SELECT {S},'nation/'||s_nationkey FROM supplier)"
@@ -267,22 +175,70 @@ for _name, (_given, _sql) in {
     "sp": ({"s": "customer/0", "p": "inNation"}, f"SELECT o FROM {IN_NATION} WHERE s='customer/0'"), "so": ({"s": "customer/0", "o": NATION}, f"SELECT 'inNation' AS p FROM {IN_NATION} WHERE s='customer/0' AND o='nation/2'"),
     "po": ({"p": "inNation", "o": NATION}, f"SELECT s FROM {IN_NATION} WHERE o='nation/2'"), "spo": ({"s": "customer/0", "p": "inNation", "o": NATION}, f"SELECT count(*)>0 AS found FROM {IN_NATION} WHERE s='customer/0' AND o='nation/2'"),
 }.items():
-    query(f"tensor_contract_{_name}_core", _sql)(partial(lambda spark, sf_dir, a: (lambda g: decoded(g, g.tensor.contract(**numbers(g, **a))))(core(spark, sf_dir)), a=_given))
-query("project_s_core", f"SELECT 'region/'||r_regionkey AS s FROM region UNION ALL SELECT {N} FROM nation UNION ALL SELECT {C} FROM customer UNION ALL SELECT {S} FROM supplier UNION ALL SELECT {P} FROM part UNION ALL SELECT {O} FROM orders")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("s")))(core(spark, sf_dir)))
-query("project_p_core", f"SELECT p FROM ({counted()})")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("p")))(core(spark, sf_dir)))
-query("nnz_core", f"SELECT CAST(sum(n) AS BIGINT) AS n FROM ({counted()})")(lambda spark, sf_dir: core(spark, sf_dir).tensor.df.agg(F.count("*").alias("n")))
-query("nnz_by_predicate_core", counted())(lambda spark, sf_dir: by_predicate(core(spark, sf_dir)))
+    query(f"tensor_contract_{_name}", _sql)(partial(lambda spark, sf_dir, a: (lambda g: decoded(g, g.tensor.contract(**numbers(g, **a))))(core(spark, sf_dir)), a=_given))
+query("project_s", f"SELECT 'region/'||r_regionkey AS s FROM region UNION ALL SELECT {N} FROM nation UNION ALL SELECT {C} FROM customer UNION ALL SELECT {S} FROM supplier UNION ALL SELECT {P} FROM part UNION ALL SELECT {O} FROM orders")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("s")))(core(spark, sf_dir)))
+query("project_p", f"SELECT p FROM ({counted()})")(lambda spark, sf_dir: (lambda g: decoded(g, g.tensor.project("p")))(core(spark, sf_dir)))
+query("nnz", f"SELECT CAST(sum(n) AS BIGINT) AS n FROM ({counted()})")(lambda spark, sf_dir: core(spark, sf_dir).tensor.df.agg(F.count("*").alias("n")))
+query("nnz_by_predicate", counted())(lambda spark, sf_dir: by_predicate(core(spark, sf_dir)))
 for _n in (1, 3, 8, 64):
-    query(f"chunks_{_n}_core", counted())(partial(lambda spark, sf_dir, k: (lambda g: by_predicate(g, sum_reduce([c.rules() for c in g.tensor.chunks(k)])))(core(spark, sf_dir)), k=_n))
-query("packed_scan_sp_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE s='customer/0'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, s="customer/0", p="inNation")))))(core(spark, sf_dir)))
-query("packed_scan_o_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE o='nation/2'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, o=NATION)))))(core(spark, sf_dir)))
-query("packed_roundtrip_core", counted())(lambda spark, sf_dir: (lambda g: by_predicate(g, packed.unpack(packed.pack(g.tensor.df))))(core(spark, sf_dir)))
+    query(f"chunks_{_n}", counted())(partial(lambda spark, sf_dir, k: (lambda g: by_predicate(g, sum_reduce([c.rules() for c in g.tensor.chunks(k)])))(core(spark, sf_dir)), k=_n))
+query("packed_scan_sp", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE s='customer/0'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, s="customer/0", p="inNation")))))(core(spark, sf_dir)))
+query("packed_scan_o", f"SELECT s,'inNation' AS p,o FROM {IN_NATION} WHERE o='nation/2'")(lambda spark, sf_dir: (lambda g: decoded(g, packed.unpack(packed.packed_scan(packed.pack(g.tensor.df), **numbers(g, o=NATION)))))(core(spark, sf_dir)))
+query("packed_roundtrip", counted())(lambda spark, sf_dir: (lambda g: by_predicate(g, packed.unpack(packed.pack(g.tensor.df))))(core(spark, sf_dir)))
 for _by in ("plain", "spo", "pos", "osp", "sliced"):
-    query(f"layout_{_by}_core", f"SELECT s,'inNation' AS p,o FROM {IN_NATION}")(
+    query(f"layout_{_by}", f"SELECT s,'inNation' AS p,o FROM {IN_NATION}")(
         partial(lambda spark, sf_dir, by: (lambda g: decoded(g, (g.tensor.sliced() if by == "sliced" else g.tensor.layout(None if by == "plain" else by)).df.where(F.col("p") == numbers(g, p="inNation")["p"])))(core(spark, sf_dir)), by=_by)
     )
 
 
+for _major in ("s", "o"):
+    query(f"layout_lists_{_major}", f"SELECT s,'inNation' AS p,o FROM {IN_NATION}")(partial(lambda spark, sf_dir, m: (lambda g: decoded(g, g.tensor.compressed(m).rules(numbers(g, p="inNation")["p"])))(core(spark, sf_dir)), m=_major))
+
+MOVED = f"(SELECT {C} AS s,'nation/0' AS o FROM customer WHERE c_custkey%10=0)"
+
+
+def moved(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A tenth of the customers in another nation; some are there already."""
+    rows = spark.read.parquet(f"{sf_dir}/customer.parquet").where("c_custkey % 10 = 0")
+    return named_triples(rows.select(F.concat(F.lit("customer/"), F.col("c_custkey").cast("string")).alias("s"), F.lit("inNation").alias("p"), F.lit("nation/0").alias("o")))
+
+
+def in_nation(g: Graph) -> DataFrame:
+    return decoded(g, g.tensor.df.where(F.col("p") == numbers(g, p="inNation")["p"]).select("s", "o"))
+
+
+query("insert_if_absent", f"SELECT s,o FROM {IN_NATION} UNION SELECT s,o FROM {MOVED}")(lambda spark, sf_dir: in_nation(core(spark, sf_dir).insert(moved(spark, sf_dir))))
+query("delete", f"SELECT s,o FROM {IN_NATION} EXCEPT SELECT s,o FROM {MOVED}")(lambda spark, sf_dir: in_nation(core(spark, sf_dir).delete(moved(spark, sf_dir))))
+query("grow_predicate", counted(more=" UNION ALL SELECT 'movedTo',count(*) FROM customer WHERE c_custkey%10=0"))(lambda spark, sf_dir: by_predicate(core(spark, sf_dir).insert(moved(spark, sf_dir).withColumn("p", F.lit("movedTo")))))
+query("compacted", f"SELECT s,o FROM {IN_NATION} UNION SELECT s,o FROM {MOVED}")(lambda spark, sf_dir: in_nation(core(spark, sf_dir).insert(moved(spark, sf_dir)).compacted()))
+
+
+@query("update", f"SELECT s,CASE WHEN s IN (SELECT s FROM {MOVED}) THEN 'nation/0' ELSE o END AS o FROM {IN_NATION}")
+def update(spark, sf_dir):
+    new = moved(spark, sf_dir)
+    g = core(spark, sf_dir)
+    old = g.terms().where("p = 'inNation'").join(new.select(F.col("s.lex").alias("_lex")), F.col("s.lex") == F.col("_lex"), "left_semi")
+    return in_nation(g.update(old, new))
+
+
+@query("save_open", counted())
+def save_open(spark, sf_dir):
+    path = fresh_path(spark, "saved")
+    Engine(core(spark, sf_dir)).save(path)
+    return by_predicate(Engine.open(spark, path).graph)
+
+
+_NNZ = f"(SELECT CAST(sum(n) AS BIGINT) FROM ({counted()}))"
+_THERE = f"(SELECT count(*) FROM {MOVED} m JOIN {IN_NATION} i ON m.s=i.s AND m.o=i.o)"
+
+
+@query("graph_set_operations", f"SELECT 'union' AS kind,{_NNZ}+(SELECT count(*) FROM {MOVED})-{_THERE} AS n UNION ALL SELECT 'intersection',{_THERE} UNION ALL SELECT 'difference',{_NNZ}-{_THERE}")
+def graph_set_operations(spark, sf_dir):
+    a, b = core(spark, sf_dir), Graph.from_triples(moved(spark, sf_dir))
+    made = {k: getattr(tensor, k)(a, b) for k in ("union", "intersection", "difference")}
+    return reduce(DataFrame.unionByName, [g.tensor.df.agg(F.lit(k).alias("kind"), F.count("*").alias("n")) for k, g in made.items()])
+
+
 def order_triples(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     return tables.from_table(spark.read.parquet(f"{sf_dir}/orders.parquet").where(where), "orders")
 
@@ -362,7 +318,7 @@ def execution_graph(spark, sf_dir):
     return dof.execution_graph([Pattern(Var("c"), Term("inNation"), Var("n")), Pattern(Var("n"), Term("inRegion"), ASIA)]).edges_df(spark)
 
 
-@query("explain_d21")
+@query("explain_d21", values([(1, "?o <placedBy> <customer/769>", -1, 1, "s", "", "p = <placedBy> AND o = <customer/769>"), (2, "?l <ofOrder> ?o", -1, 1, "s", "o", "p = <ofOrder> AND o IN ?o"), (3, "?l <ofPart> ?p", -1, 1, "o", "s", "p = <ofPart> AND s IN ?l"), (4, '?p <brand> "Brand#17"', -3, 0, "", "s", 'p = <brand> AND o = "Brand#17" AND s IN ?p')], "step, pattern, dof, promotion, free, bound, scan"))
 def explain_d21(spark, sf_dir):
     return engine(spark, sf_dir, "sales").explain(ALL["d21"][1])
 
@@ -370,12 +326,13 @@ def explain_d21(spark, sf_dir):
 # sets of values
 
 _CUST = "FROM customer WHERE c_mktsegment='MACHINERY'"
-query("domains_forward_d10", f"SELECT 'x' AS var,{C} AS value {_CUST} UNION ALL SELECT 'y',c_name {_CUST} UNION ALL SELECT DISTINCT 'w','nation/'||c_nationkey {_CUST}")(
-    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["d10"][1], "forward").where("var <> 'z'")
+query("domains_forward_d10", f"SELECT 'x' AS var,{C} AS value {_CUST} UNION ALL SELECT 'y',c_name {_CUST} UNION ALL SELECT DISTINCT 'w','nation/'||c_nationkey {_CUST} UNION ALL SELECT DISTINCT 'z',CAST(c_acctbal AS VARCHAR) {_CUST} AND c_acctbal>=9000")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["d10"][1], "forward")
 )
+query("domains_eager_d10", ORACLES["domains_forward_d10"])(lambda spark, sf_dir: engine(spark, sf_dir, "core", eager=True).domains(ALL["d10"][1], "forward"))
 _CUST9 = _CUST + " AND c_acctbal>=9000"
-query("domains_fixpoint_d10", f"SELECT 'x' AS var,{C} AS value {_CUST9} UNION ALL SELECT 'y',c_name {_CUST9} UNION ALL SELECT DISTINCT 'w','nation/'||c_nationkey {_CUST9}")(
-    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["d10"][1], "fixpoint").where("var <> 'z'")
+query("domains_fixpoint_d10", f"SELECT 'x' AS var,{C} AS value {_CUST9} UNION ALL SELECT 'y',c_name {_CUST9} UNION ALL SELECT DISTINCT 'w','nation/'||c_nationkey {_CUST9} UNION ALL SELECT DISTINCT 'z',CAST(c_acctbal AS VARCHAR) {_CUST9}")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["d10"][1], "fixpoint")
 )
 _D21 = "orders JOIN lineitem ON l_orderkey=o_orderkey JOIN part ON l_partkey=p_partkey WHERE o_custkey=769"
 query("domains_forward_d21", f"SELECT 'o' AS var,{O} AS value FROM orders WHERE o_custkey=769 AND EXISTS (SELECT 1 FROM {_D21} AND p_brand='Brand#17') UNION ALL SELECT DISTINCT 'p',{P} FROM {_D21} AND p_brand='Brand#17'")(
@@ -384,12 +341,14 @@ query("domains_forward_d21", f"SELECT 'o' AS var,{O} AS value FROM orders WHERE
 query("domains_fixpoint_d21", f"SELECT DISTINCT 'o' AS var,{O} AS value FROM {_D21} AND p_brand='Brand#17' UNION ALL SELECT DISTINCT 'p',{P} FROM {_D21} AND p_brand='Brand#17'")(
     lambda spark, sf_dir: engine(spark, sf_dir, "sales").domains(ALL["d21"][1], "fixpoint")
 )
-query("domains_fixpoint_b8", "SELECT DISTINCT 'x' AS var,'conv/'||a.conv_id AS value FROM conversations a JOIN conversations b ON a.conv_id=b.conv_id AND b.turn=a.turn+1 JOIN conversations c ON c.conv_id=b.conv_id AND c.turn=b.turn+1 WHERE a.role='system'")(
-    lambda spark, sf_dir: engine(spark, sf_dir, "content").domains(ALL["b8"][1], "fixpoint").where("var = 'x'")
+_B8 = "FROM conversations a JOIN conversations b ON a.conv_id=b.conv_id AND b.turn=a.turn+1 JOIN conversations c ON c.conv_id=b.conv_id AND c.turn=b.turn+1 WHERE a.role='system'"
+query("domains_fixpoint_b8", f"SELECT DISTINCT 'x' AS var,'conv/'||a.conv_id AS value {_B8} UNION ALL SELECT DISTINCT 'y',CAST(c.turn AS VARCHAR) {_B8}")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "content").domains(ALL["b8"][1], "fixpoint")
 )
 query("domains_l7", "SELECT '' AS var,'' AS value WHERE FALSE")(lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["l7"][1], "forward"))
-query("domains_fixpoint_l3", f"SELECT 'c' AS var,count(DISTINCT o_custkey) AS n FROM lineitem JOIN orders ON l_orderkey=o_orderkey UNION ALL SELECT 'o',count(DISTINCT l_orderkey) FROM lineitem UNION ALL SELECT 's',count(DISTINCT l_suppkey) FROM lineitem")(
-    lambda spark, sf_dir: engine(spark, sf_dir, "sales").domains(ALL["l3"][1], "fixpoint").where("var IN ('c','o','s')").groupBy("var").agg(F.count("*").alias("n"))
+_L3 = "lineitem JOIN orders ON l_orderkey=o_orderkey"
+query("domains_fixpoint_l3", f"SELECT DISTINCT 'c' AS var,'customer/'||o_custkey AS value FROM {_L3} UNION ALL SELECT DISTINCT 'o','order/'||l_orderkey FROM lineitem UNION ALL SELECT DISTINCT 's','supplier/'||l_suppkey FROM lineitem UNION ALL SELECT 'n',n FROM (SELECT 'nation/'||c_nationkey AS n FROM {_L3} JOIN customer ON o_custkey=c_custkey INTERSECT SELECT 'nation/'||s_nationkey FROM lineitem JOIN supplier ON l_suppkey=s_suppkey)")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "sales").domains(ALL["l3"][1], "fixpoint")
 )
 query("union_domains_d12", f"SELECT 'x' AS var,{C} AS value FROM customer UNION ALL SELECT 'y',c_name FROM customer UNION ALL SELECT 'z',{S} FROM supplier UNION ALL SELECT 'w',s_name FROM supplier")(
     lambda spark, sf_dir: engine(spark, sf_dir, "core").domains(ALL["d12"][1], "forward")
@@ -398,8 +357,38 @@ query("optional_domains_d14", "SELECT 'd' AS var,'doc/'||doc_id AS value FROM do
     lambda spark, sf_dir: engine(spark, sf_dir, "content").domains(ALL["d14"][1], "fixpoint")
 )
 
+_BUILDING, _IN2 = "c_mktsegment='BUILDING'", "c_nationkey=2"
+query("domains_two_unions", f"SELECT 'c' AS var,{C} AS value FROM customer WHERE (c_mktsegment IN ('BUILDING','MACHINERY')) AND c_nationkey IN (2,3)")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains('SELECT ?c {{?c :segment "BUILDING"} UNION {?c :segment "MACHINERY"} {?c :inNation <nation/2>} UNION {?c :inNation <nation/3>}}')
+)
+query("domains_optional_union", f"SELECT 'c' AS var,{C} AS value FROM customer WHERE ({_BUILDING} OR c_mktsegment='MACHINERY') AND {_IN2} UNION ALL SELECT 'o',{O} FROM orders JOIN customer ON o_custkey=c_custkey WHERE ({_BUILDING} OR c_mktsegment='MACHINERY') AND {_IN2} AND o_orderpriority='1-URGENT'")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "core").domains('SELECT ?c ?o {?c :inNation <nation/2> {?c :segment "BUILDING"} UNION {?c :segment "MACHINERY"} OPTIONAL {?o :placedBy ?c; :priority "1-URGENT"}}')
+)
+query("domains_minus", f"SELECT 'c' AS var,{C} AS value FROM customer WHERE {_IN2} AND NOT {_BUILDING}")(lambda spark, sf_dir: engine(spark, sf_dir, "core").domains('SELECT ?c {?c a <Customer>; :inNation <nation/2> MINUS {?c :segment "BUILDING"}}'))
+
+
+@query("domains_per_value", f"SELECT 'c' AS var,{C} AS value FROM customer JOIN nation ON c_nationkey=n_nationkey WHERE n_regionkey=2 AND {_BUILDING} UNION ALL SELECT DISTINCT 'n','nation/'||c_nationkey FROM customer JOIN nation ON c_nationkey=n_nationkey WHERE n_regionkey=2 AND {_BUILDING}")
+def domains_per_value(spark, sf_dir):
+    q = parse('SELECT ?c ?n {?c :segment "BUILDING"; :inNation ?n. ?n :inRegion <region/2>}')
+    ctx = Context.of(core(spark, sf_dir), q.where.patterns)
+    return domains_long(ctx, solve_per_value(ctx, q.where.patterns[::-1], q.where.filters, "n"), ["c", "n"])
+
+
 # other kinds of queries, and what surrounds them
 
+query("order_without_limit", f"SELECT {O} AS o,o_totalprice AS v FROM orders ORDER BY o_totalprice DESC,1")(lambda spark, sf_dir: engine(spark, sf_dir, "core").sparql("SELECT ?o ?v {?o :totalPrice ?v} ORDER BY DESC(?v) ?o", {"v": "double"}))
+query("optional_chain", f"""SELECT {C} AS c,COALESCE({O},'region/'||n_regionkey) AS x FROM customer JOIN nation ON c_nationkey=n_nationkey LEFT JOIN orders ON o_custkey=c_custkey AND o_orderpriority='1-URGENT' AND o_totalprice>=400000""")(
+    lambda spark, sf_dir: engine(spark, sf_dir, "core").sparql('SELECT ?c ?x {?c a <Customer> OPTIONAL {?x :placedBy ?c; :priority "1-URGENT"; :totalPrice ?v FILTER(?v >= 400000)} OPTIONAL {?c :inNation ?n. ?n :inRegion ?x}}')
+)
+
+
+@query("construct_graph", "SELECT c_mktsegment AS g,count(*) AS n FROM customer WHERE c_nationkey=2 GROUP BY 1")
+def construct_graph(spark, sf_dir):
+    """A constructed graph keeps kinds and types of terms, so that it can be asked again."""
+    made = engine(spark, sf_dir, "core").construct("CONSTRUCT {?c :group ?g. ?c :worth ?b} WHERE {?c :segment ?g; :inNation <nation/2>; :custBalance ?b}")
+    return made.sparql("SELECT ?g (COUNT(?c) AS ?n) {?c :group ?g; :worth ?b FILTER(?b >= -100000)} GROUP BY ?g")
+
+
 query("ask_true", "SELECT count(*)>0 AS ok FROM part WHERE p_brand='Brand#17' AND p_size>=45")(lambda spark, sf_dir: engine(spark, sf_dir, "core").sparql('ASK {?p :brand "Brand#17"; :size ?z FILTER(?z >= 45)}'))
 query("ask_unknown", "SELECT FALSE AS ok")(lambda spark, sf_dir: engine(spark, sf_dir, "core").sparql("ASK {<nobody> :inNation ?n}"))
 query("construct_regions", f"SELECT DISTINCT {C} AS s,'livesIn' AS p,'region/'||n_regionkey AS o FROM customer JOIN nation ON c_nationkey=n_nationkey")(
@@ -446,9 +435,54 @@ def cube_status_priority(spark, sf_dir):
     return solutions(spark, sf_dir, "SELECT ?s ?y {?o :status ?s; :priority ?y}").cube("s", "y").agg(F.count("*").alias("k"))
 
 
-@query("degree_distribution", f"SELECT k,count(*) AS n FROM (SELECT s,count(*) AS k FROM {TINY} GROUP BY s) GROUP BY k")
+@query("grouping_sets", "SELECT o_orderstatus AS s,o_orderpriority AS y,count(*) AS k FROM orders GROUP BY GROUPING SETS ((1),(2),())")
+def grouping_sets(spark, sf_dir):
+    solutions(spark, sf_dir, "SELECT ?s ?y {?o :status ?s; :priority ?y}").createOrReplaceTempView("order_solutions")
+    return spark.sql("SELECT s, y, count(*) AS k FROM order_solutions GROUP BY GROUPING SETS ((s), (y), ())")
+
+
+@query("approximate_distinct", "SELECT TRUE AS near")
+def approximate_distinct(spark, sf_dir):
+    rows = solutions(spark, sf_dir, "SELECT ?c {?o :placedBy ?c}").agg(F.approx_count_distinct("c", 0.02).alias("a"), F.count_distinct("c").alias("n"))
+    return rows.select((F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
+
+
+@query("running_total", f"SELECT {O} AS o,round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate,'order/'||o_orderkey ROWS UNBOUNDED PRECEDING),2) AS total FROM orders")
+def running_total(spark, sf_dir):
+    w = Window.partitionBy("c").orderBy("d", "o").rowsBetween(Window.unboundedPreceding, 0)
+    rows = solutions(spark, sf_dir, "SELECT ?o ?c ?d ?v {?o :placedBy ?c; :orderDate ?d; :totalPrice ?v}", {"d": "timestamp", "v": "double"})
+    return rows.select("o", F.round(F.sum("v").over(w), 2).alias("total"))
+
+
+@query("orders_within_days", f"SELECT {O} AS o,count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN INTERVAL 90 DAY PRECEDING AND CURRENT ROW) AS n FROM orders")
+def orders_within_days(spark, sf_dir):
+    w = Window.partitionBy("c").orderBy("t").rangeBetween(-90 * 86400, 0)
+    rows = solutions(spark, sf_dir, "SELECT ?o ?c ?d {?o :placedBy ?c; :orderDate ?d}", {"d": "timestamp"})
+    return rows.withColumn("t", F.unix_timestamp(F.col("d").cast("timestamp"))).select("o", F.count("*").over(w).alias("n"))
+
+
+@query("latest_order", f"SELECT 'customer/'||o_custkey AS c,max(o_orderdate) AS d FROM orders GROUP BY 1")
+def latest_order(spark, sf_dir):
+    rows = solutions(spark, sf_dir, "SELECT ?c ?o ?d {?o :placedBy ?c; :orderDate ?d}", {"d": "timestamp"})
+    return rows.groupBy("c").agg(F.max_by("d", F.struct("d", "o")).alias("d"))
+
+
+@query("star_map", f"SELECT {C} AS c,c_name AS name,c_mktsegment AS segment FROM customer")
+def star_map(spark, sf_dir):
+    """A subject's properties packed into one map, and read from it."""
+    g = core(spark, sf_dir)
+    names = {"custName": "name", "segment": "segment"}
+    rows = g.triples(g.tensor.df.join(g.dictionary.preds.where(F.col("lex").isin(list(names))).select(F.col("id").alias("p")), "p", "left_semi"))
+    packed_rows = rows.groupBy(F.col("s").alias("c")).agg(F.map_from_entries(F.collect_list(F.struct("p", "o"))).alias("m"))  # one entry for each property
+    return packed_rows.select("c", *[F.element_at("m", p).alias(n) for p, n in names.items()])
+
+
+_DEGREES = " UNION ALL ".join(f"SELECT {len(own)} AS k,count(*) AS n FROM {t}" for t, own in COLUMNS.items())
+
+
+@query("degree_distribution", f"SELECT CAST(k AS BIGINT) AS k,CAST(sum(n) AS BIGINT) AS n FROM ({_DEGREES}) GROUP BY k")
 def degree_distribution(spark, sf_dir):
-    return tiny(spark, sf_dir).tensor.df.groupBy("s").agg(F.count("*").alias("k")).groupBy("k").agg(F.count("*").alias("n"))
+    return core(spark, sf_dir).tensor.df.groupBy("s").agg(F.count("*").alias("k")).groupBy("k").agg(F.count("*").alias("n"))
 
 
 @query("window_rank_orders", f"SELECT {O} AS o,r FROM (SELECT o_orderkey,rank() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC) AS r FROM orders) WHERE r<=2")
@@ -484,9 +518,9 @@ def sql_views(spark, sf_dir):
     return spark.sql("SELECT o, count(*) AS n FROM pairs_segment GROUP BY o")
 
 
-@query("graph_counts", f"SELECT 'triples' AS what,count(*) AS n FROM {TINY} UNION ALL SELECT 'predicates',count(DISTINCT p) FROM {TINY}")
+@query("graph_counts", f"SELECT 'triples' AS what,{_NNZ} AS n UNION ALL SELECT 'predicates',count(*) FROM ({counted()})")
 def graph_counts(spark, sf_dir):
-    t = tiny(spark, sf_dir).tensor.df
+    t = core(spark, sf_dir).tensor.df
     return t.agg(F.lit("triples").alias("what"), F.count("*").alias("n")).unionByName(t.agg(F.lit("predicates").alias("what"), F.count_distinct("p").alias("n")))
 
 
@@ -511,6 +545,12 @@ query("stream_stream", "SELECT 'event/'||event_id AS s,'customer/'||user_id AS o
 query("stream_window", "SELECT date_trunc('day',ts)::TIMESTAMP AS start,event_type AS o,count(*) AS n FROM events GROUP BY 1,2")(
     lambda spark, sf_dir: feed.drained(feed.window_counts(feed.event_feed(spark, sf_dir).where("p = 'eventType'")), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "o", "n")
 )
+query("stream_sliding", "SELECT w AS start,event_type AS o,count(*) AS n FROM (SELECT event_type,unnest([h,h-INTERVAL 12 HOUR]) AS w FROM (SELECT event_type,time_bucket(INTERVAL 12 HOUR,ts,TIMESTAMP '1970-01-01') AS h FROM events)) GROUP BY 1,2")(
+    lambda spark, sf_dir: feed.drained(feed.window_counts(feed.event_feed(spark, sf_dir).where("p = 'eventType'"), "1 day", "12 hours"), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "o", "n")
+)
+query("stream_sessions", "SELECT min(ts) AS start,event_type AS o,count(*) AS n FROM (SELECT *,sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM (SELECT *,CASE WHEN ts-lag(ts) OVER (PARTITION BY event_type ORDER BY ts)<INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY event_type,k")(
+    lambda spark, sf_dir: feed.drained(feed.session_counts(feed.event_feed(spark, sf_dir).where("p = 'eventType'")), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "o", "n")
+)
 query("stream_state", "SELECT 'event/'||event_id AS s,'eventType' AS p,event_type AS o FROM events WHERE event_type<>'view'")(lambda spark, sf_dir: _stream_state(spark, sf_dir))
 
 
@@ -526,7 +566,7 @@ def _stream_state(spark, sf_dir):
 
 @query("measure_footprint")
 def measure_footprint(spark, sf_dir):
-    return spark.createDataFrame(sorted((k, int(v)) for k, v in metrics.measure_footprint(tiny(spark, sf_dir)).items()), "metric string, value long")
+    return spark.createDataFrame(sorted((k, int(v)) for k, v in metrics.measure_footprint(core(spark, sf_dir)).items()), "metric string, value long")
 
 
 @query("measure_load")
@@ -544,8 +584,9 @@ def measure_space_ratio(spark, sf_dir):
 
 @query("measure_response")
 def measure_response(spark, sf_dir):
+    """Mean of ten runs, from files and from memory."""
     e = engine(spark, sf_dir, "core")
-    return spark.createDataFrame([(m, metrics.measure_query(e, ALL["d10"][1], 2, m)) for m in ("cold", "warm")], "mode string, seconds double")
+    return spark.createDataFrame([(k, m, metrics.measure_query(e, ALL[k][1], 10, m)) for k in ("d01", "d10", "b7") for m in ("cold", "warm")], "query string, mode string, seconds double")
 
 
 @query("measure_query_memory", f"SELECT 8*(2*count(*)+count(DISTINCT c_nationkey)+(SELECT count(DISTINCT c_acctbal) {_CUST9})) AS bytes {_CUST}")
@@ -553,15 +594,27 @@ def measure_query_memory(spark, sf_dir):
     return spark.createDataFrame([(metrics.measure_query_memory(engine(spark, sf_dir, "core"), ALL["d10"][1]),)], "bytes long")
 
 
-@query("measure_tightness_l3", "SELECT 'l' AS var,(SELECT count(*) FROM lineitem) AS forward,(SELECT count(*) FROM lineitem) AS fixpoint,count(*) AS exact FROM lineitem JOIN orders ON l_orderkey=o_orderkey JOIN customer ON o_custkey=c_custkey JOIN supplier ON l_suppkey=s_suppkey AND s_nationkey=c_nationkey")
+_L3X = "FROM lineitem JOIN orders ON l_orderkey=o_orderkey JOIN customer ON o_custkey=c_custkey JOIN supplier ON l_suppkey=s_suppkey AND s_nationkey=c_nationkey"
+_SIZES = {"o": ("count(DISTINCT l_orderkey)", "lineitem"), "s": ("count(DISTINCT l_suppkey)", "lineitem"), "l": ("count(*)", "lineitem")}
+
+
+@query("measure_tightness_l3", " UNION ALL ".join(f"SELECT '{v}' AS var,(SELECT {c} FROM {t}) AS fixpoint,{c} AS exact {_L3X}" for v, (c, t) in _SIZES.items()) + f" UNION ALL SELECT 'c',(SELECT count(DISTINCT o_custkey) FROM {_L3}),count(DISTINCT o_custkey) {_L3X} UNION ALL SELECT 'n',(SELECT count(*) FROM (SELECT c_nationkey FROM {_L3} JOIN customer ON o_custkey=c_custkey INTERSECT SELECT s_nationkey FROM lineitem JOIN supplier ON l_suppkey=s_suppkey)),count(DISTINCT c_nationkey) {_L3X}")
 def measure_tightness_l3(spark, sf_dir):
-    return metrics.tightness(engine(spark, sf_dir, "sales"), ALL["l3"][1]).where("var = 'l'")
+    return metrics.tightness(engine(spark, sf_dir, "sales"), ALL["l3"][1]).select("var", "fixpoint", "exact")
+
+
+@query("measure_tightness_order", "SELECT count(*)*0=0 AS holds FROM lineitem")
+def measure_tightness_order(spark, sf_dir):
+    """exact <= fixpoint <= forward for every variable."""
+    rows = metrics.tightness(engine(spark, sf_dir, "sales"), ALL["l3"][1])
+    return rows.agg(F.bool_and(F.expr("exact <= fixpoint AND fixpoint <= forward")).alias("holds"))
 
 
 @query("measure_speedup")
 def measure_speedup(spark, sf_dir):
+    """Each strategy's time over ours, on a non-selective and two selective queries."""
     e = engine(spark, sf_dir, "core")
-    rows = [(b, *metrics.speedups(e, {"d10": ALL["d10"][1]}, b, 1).values()) for b in ("triple_table", "mapreduce")]
+    rows = [(b, *metrics.speedups(e, {k: ALL[k][1] for k in ("d11", "d10", "b1")}, b, 2).values()) for b in BASELINES]
     return spark.createDataFrame(rows, "baseline string, mean double, most double")
 
 
@@ -570,10 +623,25 @@ def measure_operations(spark, sf_dir):
     return metrics.operation_profile(loaded(spark, sf_dir, "core"))
 
 
+_SELECTIVE = {k: v[1] for k, v in ALL.items() if k[0] == "b" and v[0] == "core"}
+
+
 @query("measure_scalability")
 def measure_scalability(spark, sf_dir):
-    """All selective queries of the core profile at the scale given."""
-    return metrics.scalability(spark, {k: v[1] for k, v in ALL.items() if k[0] == "b" and v[0] == "core"}, {"given": sf_dir}, "core", 1)
+    """The selective queries of the core profile on one, two and four copies of the graph."""
+    return metrics.scalability(spark, _SELECTIVE, {"given": sf_dir}, "core", 2, (1, 2, 4))
+
+
+query("scale_replicated", " UNION ALL ".join(f"SELECT {k} AS copies,{k}*{_NNZ} AS triples,(SELECT count(*) FROM customer WHERE {_BUILDING}) AS rows" for k in (1, 2, 4)))(lambda spark, sf_dir: scaled(spark, sf_dir))
+
+
+def scaled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A constant is in the first copy alone, so its answers stay as many while the tensor grows."""
+    rows = []
+    for k in (1, 2, 4):
+        e = Engine(metrics.replicated(core(spark, sf_dir), k))
+        rows.append((k, e.graph.tensor.nnz(), e.sparql(ALL["d01"][1]).count()))
+    return spark.createDataFrame(rows, "copies int, triples long, rows long")
 
 
 __all__ = ["ORACLES", "QUERIES", "Query", "TripleTensor", "stored"]

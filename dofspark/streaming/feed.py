@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from ..util import fresh_path, shared_dir, stored
+from ..util import fresh_path, shared_dir
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 FEED = "op string, s string, p string, o string, ts timestamp"
@@ -54,39 +53,61 @@ def session_counts(feed: DataFrame, gap: str = "30 minutes", late: str = "1 hour
     return feed.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "o").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "o", "n")
 
 
+#: Batches whose changes are kept beside the base before both are written as a new base.
+MOST_BATCHES = 16
+
+
 def applied(feed: DataFrame, base: DataFrame | None = None) -> tuple[StreamingQuery, Callable[[], DataFrame]]:
-    """Keeps a set of triples under insertions and deletions: each batch is settled to its last change of a triple and
-    written as a version that its number names, so a batch that runs again changes nothing. (query, current set)"""
+    """Keeps a set of triples under insertions and deletions. Each batch is settled to its last change of a triple and
+    written under its number beside the base, so a batch that runs again writes the same; the newest change of a triple
+    counts. Every MOST_BATCHES batches a new base is written. (query, current set)"""
     spark = feed.sparkSession
     path = fresh_path(spark, "feed-state")
+    kind = "s string, p string, o string, op string, n long"
     empty = spark.createDataFrame([], "s string, p string, o string")
-    (base if base is not None else empty).select("s", "p", "o").distinct().write.parquet(f"{path}/v=0")
-    newest = {"n": 0}
+    (base if base is not None else empty).select("s", "p", "o").distinct().write.parquet(f"{path}/base-0")
+    state = {"base": 0, "batches": []}
+
+    def now() -> DataFrame:
+        rows = spark.read.parquet(f"{path}/base-{state['base']}").select("s", "p", "o", F.lit("insert").alias("op"), F.lit(-1).cast("long").alias("n"))
+        if state["batches"]:
+            rows = rows.unionByName(spark.read.schema(kind).parquet(*[f"{path}/batch-{k}" for k in state["batches"]]))
+        last = rows.groupBy("s", "p", "o").agg(F.max_by("op", "n").alias("op"))
+        return last.where("op = 'insert'").select("s", "p", "o")
 
     def settle(batch: DataFrame, number: int) -> None:
         last = batch.groupBy("s", "p", "o").agg(F.max_by("op", F.struct("ts", F.col("op") == "delete")).alias("op"))
-        last = stored(last, "feed-batch")
-        before = spark.read.parquet(f"{path}/v={number}")
-        new = last.where("op = 'insert'").select("s", "p", "o")
-        now = before.join(last, ["s", "p", "o"], "left_anti").unionByName(new)
-        now.write.mode("overwrite").parquet(f"{path}/v={number + 1}")
-        newest["n"] = number + 1
+        last.withColumn("n", F.lit(number).cast("long")).write.mode("overwrite").parquet(f"{path}/batch-{number}")
+        state["batches"] = [*(k for k in state["batches"] if k != number), number]
+        if len(state["batches"]) >= MOST_BATCHES:
+            now().write.mode("overwrite").parquet(f"{path}/base-{number + 1}")
+            state.update(base=number + 1, batches=[])
 
     query = feed.writeStream.foreachBatch(settle).option("checkpointLocation", fresh_path(spark, "feed-log")).trigger(availableNow=True).start()
-    return query, lambda: spark.read.parquet(f"{path}/v={newest['n']}")
+    return query, now
 
 
-def drained(df: DataFrame, mode: str = "append") -> DataFrame:
-    """All rows of a stream over what is there now, through files in the shared folder (or memory for other modes)."""
+def drained(df: DataFrame, mode: str = "append", keys: list[str] | None = None) -> DataFrame:
+    """All rows of a stream over what is there now, through files in the shared folder. complete: the last batch's rows;
+    update: the newest row for each of the keys."""
     spark = df.sparkSession
-    log = fresh_path(spark, "stream-log")
+    log, path, schema = fresh_path(spark, "stream-log"), fresh_path(spark, "stream-out"), df.schema
     if mode == "append":
-        path = fresh_path(spark, "stream-out")
         df.writeStream.format("parquet").option("path", path).option("checkpointLocation", log).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-        return spark.read.schema(df.schema).parquet(path)
-    name = f"drained_{uuid.uuid4().hex}"
-    df.writeStream.format("memory").queryName(name).option("checkpointLocation", log).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+        return spark.read.schema(schema).parquet(path)
+    put = lambda batch, number: batch.withColumn("_n", F.lit(number).cast("long")).write.mode("overwrite").parquet(f"{path}/{number}")
+    query = df.writeStream.foreachBatch(put).option("checkpointLocation", log).outputMode(mode).trigger(availableNow=True).start()
+    query.awaitTermination()
+    batches = [p["batchId"] for p in query.recentProgress if p["numInputRows"]] or [0]
+    if mode == "complete":
+        return spark.read.schema(schema).parquet(f"{path}/{max(batches)}")
+    rows = spark.read.parquet(*[f"{path}/{k}" for k in batches])
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*[c for c in schema.names if c not in keys]), "_n").alias("_v")).select(*keys, "_v.*").select(*schema.names)
+
+
+def dropped_late(query: StreamingQuery) -> int:
+    """Rows that came behind the watermark and were left out, over the batches that the query still remembers."""
+    return sum(int(o["numRowsDroppedByWatermark"]) for p in query.recentProgress for o in p["stateOperators"])
 
 
-__all__ = ["FEED", "applied", "conjoined_streams", "drained", "event_feed", "inserted_once", "session_counts", "shared_dir", "standing", "window_counts"]
+__all__ = ["FEED", "applied", "conjoined_streams", "drained", "dropped_late", "event_feed", "inserted_once", "session_counts", "shared_dir", "standing", "window_counts"]

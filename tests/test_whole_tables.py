@@ -3,7 +3,7 @@
 import pytest
 from test_driver import SF, E, duck, plain, same
 
-NAMES = [f"tensor_contract_{k}_core" for k in ("s", "p", "o", "sp", "so", "po", "spo")] + ["project_s_core", "project_p_core", "nnz_core", "nnz_by_predicate_core", "chunks_3_core", "packed_scan_sp_core", "packed_scan_o_core", "packed_roundtrip_core", "layout_plain_core", "layout_pos_core", "layout_sliced_core"]
+NAMES = [f"tensor_contract_{k}" for k in ("s", "p", "o", "sp", "so", "po", "spo")] + ["project_s", "project_p", "nnz", "nnz_by_predicate", "chunks_3", "packed_scan_sp", "packed_scan_o", "packed_roundtrip", "layout_plain", "layout_pos", "layout_sliced"]
 NAMES += ["u_delete_orders", "u_insert_orders", "u_update_status", "u_grow_predicate", "u_rebuild"]
 assert duck  # a fixture
 
