@@ -14,17 +14,18 @@ from pyspark.sql import functions as F
 
 from .common import released, shared_dir, stored
 
-#: Entries a bucket holds before it is split; most bits of the key that the directory looks at.
-CAPACITY, MOST_BITS = 4096, 16
-#: Keys that are broadcast at most (8 bytes each); beyond it a shuffled join takes over.
-MOST_SENT = 2_000_000
+#: Entries a bucket holds before it is split, at least; buckets of an index, about, from which on they hold more instead; bits
+#: of the key that the directory looks at first, adds at a time, and at most.
+CAPACITY, MOST_BUCKETS, BITS, STEP, MOST_BITS = 4096, 4096, 12, 4, 24
+#: Bytes of compressed texts that a task remembers, so that later copies of one send no bytes.
+REMEMBERED = 24 << 20
 
 
 class Directory:
     """Extendible hashing: 2**depth slots, by a key's leading bits, that point to buckets of their own depth."""
 
-    def __init__(self, cells: dict[int, int], capacity: int = CAPACITY, bits: int = MOST_BITS):
-        """cells: entries for each value of the first `bits` bits."""
+    def __init__(self, cells: dict[int, int], capacity: int = CAPACITY, bits: int = BITS):
+        """cells: entries for each value of the first `bits` bits of the keys."""
         self.bits, self.depth, self.slots = bits, 0, [0]
         self.buckets = [(0, 0)]  # (prefix, depth)
         counts = np.zeros(1 << bits, dtype=np.int64)
@@ -61,93 +62,125 @@ class Directory:
         return np.repeat(np.asarray([order[b] for b in self.slots], dtype=np.int32), 1 << (self.bits - self.depth))
 
 
-SCHEMA = "part long, h long, sha string, n long, max_doc long, doc_ids array<bigint>, z binary"
+SCHEMA = "part long, same long, h long, sha string, n long, max_doc long, doc_ids array<bigint>, z binary"
 
 
 def entries(docs: DataFrame) -> DataFrame:
-    """One row for each different text of a batch: its key h, digest, compressed bytes z and the doc_ids that have it."""
+    """One row for each different text of a batch: its key h, digest, compressed bytes z, and the doc_ids that have it. A
+    text that its task remembers from an earlier batch has no z, but `same`, the row that has."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
         pack = zstandard.ZstdCompressor(level=1, write_content_size=True).compress
         part = TaskContext.get().partitionId() << 32
+        first: dict[bytes, tuple[int, bytes]] = {}
+        used = 0
         for batch in batches:
             groups: dict[bytes, list] = {}
             for doc, text in zip(batch["doc_id"].to_pylist(), batch["text"].to_pylist(), strict=True):
                 groups.setdefault((text or "").encode().lower(), []).append(doc)  # bytes.lower() knows A-Z only
             digests = [hashlib.sha256(t) for t in groups]
-            docs = list(groups.values())
+            docs, same, packed = list(groups.values()), [], []
+            for k, (text, d) in enumerate(zip(groups, digests, strict=True)):
+                z = pack(text)
+                known = first.get(d.digest())
+                if known and known[1] == z:
+                    same.append(known[0])
+                    packed.append(None)
+                    continue
+                same.append(None)
+                packed.append(z)
+                used += len(z) + 200
+                if used > REMEMBERED:
+                    first.clear()
+                    used = len(z) + 200
+                first[d.digest()] = (part + k, z)
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array(range(part, part + len(docs)), pa.int64()), pa.array([int.from_bytes(d.digest()[:8], "big", signed=True) for d in digests], pa.int64()),
+                    pa.array(range(part, part + len(docs)), pa.int64()), pa.array(same, pa.int64()), pa.array([int.from_bytes(d.digest()[:8], "big", signed=True) for d in digests], pa.int64()),
                     pa.array([d.hexdigest() for d in digests], pa.string()), pa.array([len(x) for x in docs], pa.int64()),
-                    pa.array([max((i for i in x if i is not None), default=None) for x in docs], pa.int64()), pa.array(docs, pa.list_(pa.int64())), pa.array([pack(t) for t in groups], pa.binary()),
+                    pa.array([max((i for i in x if i is not None), default=None) for x in docs], pa.int64()), pa.array(docs, pa.list_(pa.int64())), pa.array(packed, pa.binary()),
                 ],
-                ["part", "h", "sha", "n", "max_doc", "doc_ids", "z"],
+                ["part", "same", "h", "sha", "n", "max_doc", "doc_ids", "z"],
             )
             part += len(docs)
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(released(run), SCHEMA)
 
 
-def build_index(found: DataFrame, capacity: int = CAPACITY) -> str:
-    """Writes entries(part, h, n, max_doc, z) as one folder for each bucket of the directory; the index's path."""
+def directory(found: DataFrame, capacity: int) -> tuple[Directory, int]:
+    """The directory for entries(h), and the bits that it looks at. It looks at more bits as long as some bucket that holds
+    different keys is overfull; what is left then is chained in its bucket."""
+    bits = BITS
+    while True:
+        cells = found.groupBy(F.shiftrightunsigned("h", 64 - bits).cast("int").alias("cell")).agg(F.count("*").alias("n"), (F.min("h") < F.max("h")).alias("apart")).collect()  # 2**bits rows at most
+        most = max(capacity, sum(r["n"] for r in cells) // MOST_BUCKETS)
+        if bits >= MOST_BITS or not any(r["n"] > most and r["apart"] for r in cells):
+            return Directory({r["cell"]: r["n"] for r in cells}, most, bits), bits
+        bits += STEP
+
+
+def build_index(found: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+    """bucket, part, h, z, link of all entries(part, h, z): the index on shared files, a folder for each bucket.
+
+    Owner tasks take buckets, which are key ranges, go through their entries in the order of the keys, and compare the
+    bytes of those that have one key: texts that share a key but differ are links of one chain. Only the different texts
+    of one key are held at a time."""
     spark = found.sparkSession
-    cells = found.groupBy(F.shiftrightunsigned("h", 64 - MOST_BITS).cast("int").alias("cell")).agg(F.count("*").alias("n")).collect()  # 2**MOST_BITS rows at most
-    slots = spark.sparkContext.broadcast(Directory({r["cell"]: r["n"] for r in cells}, capacity).owners())
+    made, bits = directory(found, capacity)
+    slots = spark.sparkContext.broadcast(made.owners())
 
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            bucket = slots.value[batch["h"].to_numpy().view(np.uint64) >> np.uint64(64 - MOST_BITS)]
+            bucket = slots.value[(batch["h"].to_numpy().view(np.uint64) >> np.uint64(64 - bits)).astype(np.int64)]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(bucket, pa.int32())], [*batch.schema.names, "bucket"])
 
+    routed = found.select("part", "h", "z").mapInArrow(released(route), "part long, h long, z binary, bucket int")
+    owned = routed.repartition("bucket").sortWithinPartitions("bucket", "h", "part")
     path = f"{shared_dir(spark)}/exact-index-{uuid.uuid4().hex}"
-    routed = found.mapInArrow(route, "part long, h long, n long, max_doc long, z binary, bucket int")
-    routed.repartition("bucket").sortWithinPartitions("bucket", "h", "part").write.partitionBy("bucket").parquet(path)
-    return path
+    chained(owned).write.partitionBy("bucket").parquet(path)
+    return spark.read.schema("part long, h long, z binary, link int, bucket int").parquet(path)
 
 
-def chains(index: DataFrame) -> DataFrame:
-    """part, h, link: owner tasks read key ranges in order and compare the bytes of entries with one key.
-
-    Texts that share a key but differ are links of one chain. Only the different texts of one key are held at a time."""
+def chained(owned: DataFrame) -> DataFrame:
+    """owned(part, h, z, bucket), sorted by key, with the link of each entry in its key's chain."""
 
     def own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, chain = None, {}
+        import zstandard
+
+        unpack = zstandard.ZstdDecompressor().decompress
+        key, chain = None, []
         for batch in batches:
             links = []
             for h, z in zip(batch["h"].to_pylist(), batch["z"].to_pylist(), strict=True):
                 if h != key:
-                    key, chain = h, {}
-                links.append(chain.setdefault(z, len(chain)))  # equal texts have equal compressed bytes, and the reverse
-            yield pa.RecordBatch.from_arrays([batch["part"], batch["h"], pa.array(links, pa.int32())], ["part", "h", "link"])
+                    key, chain = h, []
+                # equal bytes may be compressed in two ways, so unequal ones are compared as they were
+                k = next((k for k, other in enumerate(chain) if other == z or unpack(other) == unpack(z)), len(chain))
+                if k == len(chain):
+                    chain.append(z)
+                links.append(k)
+            yield pa.RecordBatch.from_arrays([batch["part"], batch["h"], batch["z"], pa.array(links, pa.int32()), batch["bucket"]], ["part", "h", "z", "link", "bucket"])
 
-    owned = index.repartitionByRange("bucket").sortWithinPartitions("bucket", "h", "part").select("part", "h", "z")
-    return owned.mapInArrow(own, "part long, h long, link int")
+    return owned.select("part", "h", "z", "bucket").mapInArrow(released(own), "part long, h long, z binary, link int, bucket int")
 
 
 def exact_groups(docs: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 for each row of docs(doc_id, text).
 
     Texts are equal when their bytes are after lower-casing A-Z; null counts as empty. The row with the largest doc_id
-    stays (null ranks lowest); of rows that share that doc_id just one is `kept`. Copies meet first within a batch,
-    so a hot text costs a row for each batch, and only keys seen in several batches go through the index."""
+    stays (null ranks lowest); of rows that share that doc_id just one is `kept`. Every text enters the index; copies
+    meet first within a task, so a hot text enters it about once for each task. Other columns play no part."""
     found = stored(entries(docs), "exact-entries")
-    again = stored(found.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h"), "exact-keys")
-    if again.count() <= MOST_SENT:
-        again = F.broadcast(again)
-    spark = docs.sparkSession
-    path = build_index(found.join(again, "h", "left_semi").select("part", "h", "n", "max_doc", "z"), capacity)
-    index = spark.read.schema("part long, h long, n long, max_doc long, z binary, bucket int").parquet(path)
-    linked = stored(chains(index), "exact-chains")
-    light = found.select("part", "h", "sha", "n", "max_doc", "doc_ids")
-    sums = light.select("part", "n", "max_doc").join(linked, "part").groupBy("h", "link").agg(F.sum("n").alias("group_size"), F.max(F.struct("max_doc", (-F.col("part")).alias("part"))).alias("best"))
-    linked = linked.join(sums, ["h", "link"]).select("part", "group_size", F.col("best.max_doc").alias("keep_id"), (-F.col("best.part")).alias("keep_part"))
-    out = light.join(linked, "part", "left").select(
-        "part", "sha", "max_doc", "doc_ids", F.coalesce("group_size", "n").alias("group_size"), F.coalesce("keep_id", "max_doc").alias("keep_id"), F.coalesce("keep_part", "part").alias("keep_part")
-    )
+    index = build_index(found.where("z IS NOT NULL"), capacity)
+    linked = index.select("part", "h", "link")
+    light = found.select("part", "sha", "n", "max_doc", "doc_ids", F.coalesce("same", "part").alias("entry"))
+    placed = stored(light.select("part", "entry", "n", "max_doc").join(linked.withColumnRenamed("part", "entry"), "entry").drop("entry"), "exact-chains")
+    sums = placed.groupBy("h", "link").agg(F.sum("n").alias("group_size"), F.max(F.struct("max_doc", (-F.col("part")).alias("part"))).alias("best"))
+    kept = placed.select("part", "h", "link").join(sums, ["h", "link"]).select("part", "group_size", F.col("best.max_doc").alias("keep_id"), (-F.col("best.part")).alias("keep_part"))
+    out = light.join(kept, "part").select("part", "sha", "max_doc", "doc_ids", "group_size", "keep_id", "keep_part")
     first = F.when(F.col("max_doc").isNull(), F.lit(0)).otherwise(F.array_position("doc_ids", F.col("max_doc")) - 1)
     out = out.withColumn("_at", first).select("part", "keep_part", "_at", "sha", "group_size", "keep_id", F.posexplode("doc_ids").alias("_pos", "doc_id"))
-    kept = (F.col("part") == F.col("keep_part")) & (F.col("_pos") == F.col("_at"))
-    return out.select("doc_id", "keep_id", "group_size", kept.alias("kept"), F.col("sha").alias("text_sha256"))
+    stays = (F.col("part") == F.col("keep_part")) & (F.col("_pos") == F.col("_at"))
+    return out.select("doc_id", "keep_id", "group_size", stays.alias("kept"), F.col("sha").alias("text_sha256"))
