@@ -74,15 +74,17 @@ def with_next(docs: DataFrame, columns: list[str]) -> DataFrame:
     """docs(doc_id, _tie, ...) with next_<column>: from the row that follows in falling doc_id, after the last the first.
 
     The texts are dealt out once. Within a block the next row is a lead(); a block's last row takes the first row of the
-    next block from a small table with one row for each block."""
+    next block. Which row that is, a small table without texts says, with one row for each block; the few texts it names
+    are fetched by a join."""
     keyed = docs.withColumn("_block", blocks(docs))
-    firsts = keyed.groupBy("_block").agg(F.max_by(F.struct(*columns), F.struct("doc_id", "_tie")).alias("_first"))
+    firsts = keyed.groupBy("_block").agg(F.max(F.struct("doc_id", "_tie")).alias("_first"))
     fall = Window.orderBy(F.col("_block").desc())
-    heads = firsts.withColumn("_next", F.lead("_first").over(fall)).withColumn("_top", F.first("_first").over(fall))
-    heads = heads.select("_block", F.coalesce("_next", "_top").alias("_head"))
+    named = firsts.withColumn("_next", F.coalesce(F.lead("_first").over(fall), F.first("_first").over(fall))).select(F.col("_block").alias("_for"), "_next")
+    on = keyed["doc_id"].eqNullSafe(named["_next.doc_id"]) & (keyed["_tie"] == named["_next._tie"])
+    heads = keyed.join(F.broadcast(named), on).groupBy("_for").agg(F.any_value(F.struct(*columns)).alias("_head"))  # a row for each block
     order = Window.partitionBy("_block").orderBy(F.col("doc_id").desc_nulls_last(), F.col("_tie").desc())
     led = keyed.repartition("_block").withColumn("_lead", F.lead(F.struct(*columns)).over(order))
-    out = led.join(heads, "_block", "left")
+    out = led.join(heads, led["_block"] == heads["_for"], "left")
     return out.select(*docs.columns, *[F.when(F.col("_lead").isNotNull(), F.col(f"_lead.{c}")).otherwise(F.col(f"_head.{c}")).alias(f"next_{c}") for c in columns])
 
 
