@@ -61,13 +61,14 @@ def set_positions(dropped: Column) -> Column:
 
 
 def dedup_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least_docs: int = LEAST_DOCS) -> DataFrame:
-    """docs with `text` less its repeated lines, and n_lines, n_dropped and `dropped` (null: none).
+    """docs with `text` less its repeated lines, and n_lines, n_dropped and `keep`: the set bits of the lines that stay, as
+    (word, bits) of 64 lines each; words of which all lines stay are left out, and null is a text that loses none.
 
     A line's key is the line stripped of ASCII blanks with A-Z lower-cased. Keys of at least least_length code points in
     at least least_docs documents lose their lines everywhere but in the document with the largest doc_id. Rows that
     share a doc_id are one document for counting, and each keeps or loses its own lines; a null doc_id ranks lowest.
     Null and empty texts are one empty line and stay as they are. Columns named like those added here are replaced."""
-    docs = docs.drop("n_lines", "n_dropped", "dropped", "_text", "_lines", "_doc", "_hash")
+    docs = docs.drop("n_lines", "n_dropped", "dropped", "keep", "_text", "_lines", "_doc", "_hash")
     bitmaps = drop_bitmaps(repeated_lines(stored(line_hashes(docs, least_length), "line-hashes"), least_docs))
     bitmaps = bitmaps.select(F.col("doc_id").alias("_doc"), F.col("_text").alias("_hash"), "dropped")
     keyed = docs.withColumn("_text", F.xxhash64(F.coalesce("text", F.lit(""))))
@@ -78,4 +79,8 @@ def dedup_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least_docs: i
     dropped = F.aggregate("dropped", F.lit(0).cast("long"), lambda n, w: n + F.bit_count(w["bits"]))
     out = out.withColumn("n_lines", F.size(lines).cast("long")).withColumn("n_dropped", F.coalesce(dropped, F.lit(0).cast("long")))
     out = out.withColumn("_lines", F.when(F.col("dropped").isNotNull(), lines)).withColumn("text", F.when(F.col("dropped").isNull(), F.col("text")).otherwise(rest))
-    return out.select(*docs.columns, "n_lines", "n_dropped", "dropped")
+    n = F.col("n_lines").cast("int")
+    last, rest_of_last = F.shiftright(n - 1, 6), F.call_function("shiftleft", F.lit(1).cast("long"), n % 64) - 1
+    whole = lambda w: F.when((w["word"] < last) | (n % 64 == 0), F.lit(-1).cast("long")).otherwise(rest_of_last)
+    keep = F.transform("dropped", lambda w: F.struct(w["word"].alias("word"), w["bits"].bitwiseXOR(whole(w)).alias("bits")))
+    return out.withColumn("keep", keep).select(*docs.columns, "n_lines", "n_dropped", "keep")

@@ -56,6 +56,18 @@ def test_line_dedup(docs, nothing):
     assert line_dedup.dedup_lines(nothing).count() == 0
 
 
+def test_keep_bitmaps(spark):
+    lines = [f"a line of its own that is long enough {k}" for k in range(130)]
+    rows = [(k, "\n".join([LINE, *lines[:n], LINE])) for k, n in ((1, 130), (2, 62), (3, 5))]
+    got = {r["doc_id"]: r for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for doc, text in rows:
+        r, whole = got[doc], text.split("\n")
+        words = {w["word"]: w["bits"] & (1 << 64) - 1 for w in r["keep"]} if r["keep"] is not None else {}
+        kept = [x for k, x in enumerate(whole) if words.get(k // 64, (1 << 64) - 1) >> k % 64 & 1]
+        assert "\n".join(kept) == r["text"] and len(kept) == r["n_lines"] - r["n_dropped"]
+        assert sum(bin(w).count("1") for w in words.values()) <= r["n_lines"]
+
+
 def test_exact_dedup(docs, nothing, spark):
     lower = lambda t: (t or "").encode().lower()
     groups = defaultdict(list)
@@ -68,14 +80,38 @@ def test_exact_dedup(docs, nothing, spark):
     kept = [r for r in rows if r["kept"]]
     assert len(kept) == len(groups) and all(r["doc_id"] == r["keep_id"] for r in kept)
     assert exact_dedup.exact_groups(nothing).count() == 0
-    d = exact_dedup.Directory({0: 10, 1: 3, 65535: 9}, capacity=5)
-    assert d.depth == 16 and len(d.owners()) == 65536 and (np.diff(d.owners()) >= 0).all() and d.owners()[0] != d.owners()[1]
+    d = exact_dedup.Directory({0: 10, 1: 3, 4095: 9}, capacity=5)
+    assert d.depth == 12 and len(d.owners()) == 4096 and (np.diff(d.owners()) >= 0).all() and d.owners()[0] != d.owners()[1]
+
+
+def test_directory_looks_at_more_bits(spark):
+    """Keys that share their first bits are told apart by later ones; copies of one key can't be."""
+    rows = [(k << 44,) for k in range(64)] + [(1 << 62,)] * 50
+    made, bits = exact_dedup.directory(spark.createDataFrame(rows, "h long"), 8)
+    assert bits == 20
+    owner = made.owners()
+    sizes = Counter(int(owner[h >> 64 - bits]) for (h,) in rows)
+    assert max(sizes.values()) == 50 and sum(sizes.values()) == 114 and all(n <= 8 for n in sizes.values() if n != 50)
 
 
 def test_chains_compare_bytes(spark):
-    index = spark.createDataFrame([(1, 5, bytearray(b"a"), 0), (2, 5, bytearray(b"b"), 0), (3, 5, bytearray(b"a"), 0), (4, 6, bytearray(b"a"), 0)], "part long, h long, z binary, bucket int")
-    links = {r["part"]: (r["h"], r["link"]) for r in exact_dedup.chains(index).collect()}
-    assert links[1] == links[3] != links[2] and links[4][0] == 6
+    import zstandard
+
+    a, b = bytearray(zstandard.compress(b"a" * 500, 1)), bytearray(zstandard.compress(b"b" * 500, 1))
+    other = bytearray(zstandard.ZstdCompressor(level=1, write_checksum=True).compress(b"a" * 500))
+    assert other != a
+    owned = spark.createDataFrame([(1, 5, a, 0), (2, 5, b, 0), (3, 5, other, 0), (4, 6, a, 0)], "part long, h long, z binary, bucket int").coalesce(1)
+    links = {r["part"]: (r["h"], r["link"]) for r in exact_dedup.chained(owned).collect()}
+    assert links[1] == links[3] != links[2] and links[4] == (6, 0)
+
+
+def test_exact_dedup_of_copies_over_batches(spark):
+    rows = [(k, f"Text {k % 7}" if k % 3 else "the hot one") for k in range(3000)]
+    got = {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact_dedup.exact_groups(spark.createDataFrame(rows, "doc_id long, text string").repartition(2)).collect()}
+    by = defaultdict(list)
+    for k, t in rows:
+        by[t.lower()].append(k)
+    assert got == {k: (max(by[t.lower()]), len(by[t.lower()]), k == max(by[t.lower()])) for k, t in rows}
 
 
 def test_mixing(docs, nothing):
