@@ -17,19 +17,24 @@ MOST_SENT = 100_000
 
 @dataclass
 class Dictionary:
-    """nodes(id, key, kind, lex, datatype, lang, num, ts) for subjects and objects; preds(id, lex, as_node_id)."""
+    """nodes(id, key, hash, kind, lex, datatype, lang, num, ts) for subjects and objects; preds(id, lex, as_node_id).
+    unique: no two keys have one hash, so that known terms are found by their hash alone."""
 
     nodes: DataFrame
     preds: DataFrame
     few_preds: bool = True
+    unique: bool = False
 
     def small_preds(self) -> DataFrame:
         return F.broadcast(self.preds) if self.few_preds else self.preds
 
-    def encode(self, triples: DataFrame) -> DataFrame:
-        """s, p, o as numbers; triples with a term that is not here are left out."""
-        s, o = self.nodes.select(F.col("id").alias("s_id"), F.col("key").alias("_s")), self.nodes.select(F.col("id").alias("o_id"), F.col("key").alias("_o"))
-        rows = triples.select(key(F.col("s")).alias("_s"), "p", key(F.col("o")).alias("_o"))
+    def encode(self, triples: DataFrame, known: bool = False) -> DataFrame:
+        """s, p, o as numbers; triples with a term that is not here are left out. known: all terms are here, so that 8 bytes
+        of a term travel in place of its text."""
+        short = known and self.unique
+        by, of = ("hash", lambda c: F.xxhash64(key(F.col(c)))) if short else ("key", lambda c: key(F.col(c)))
+        s, o = self.nodes.select(F.col("id").alias("s_id"), F.col(by).alias("_s")), self.nodes.select(F.col("id").alias("o_id"), F.col(by).alias("_o"))
+        rows = triples.select(of("s").alias("_s"), "p", of("o").alias("_o"))
         preds = self.small_preds().select(F.col("id").alias("p_id"), F.col("lex").alias("p"))
         out = rows.join(preds, "p").join(s, "_s").join(o, "_o")
         return out.select(F.col("s_id").alias("s"), F.col("p_id").alias("p"), F.col("o_id").alias("o"))
@@ -61,12 +66,17 @@ class Dictionary:
         p_start = (self.preds.agg(F.max("id")).first()[0] or 0) + 1 if not self.preds.isEmpty() else 0
         preds = self.preds.select("id", "lex").unionByName(numbered(fresh, ["lex"], "preds-new", p_start).select(F.col("id").cast("int").alias("id"), "lex"))
         preds = stored(bridged(preds, nodes), "preds")
-        return Dictionary(nodes, preds, preds.count() <= MOST_SENT)
+        return Dictionary(nodes, preds, preds.count() <= MOST_SENT, hashes_differ(nodes))
+
+
+def hashes_differ(nodes: DataFrame) -> bool:
+    return nodes.groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").isEmpty()
 
 
 def _terms(triples: DataFrame) -> DataFrame:
     both = triples.select(F.explode(F.array("s", "o")).alias("t"))
-    return both.select(key(F.col("t")).alias("key"), "t.*").groupBy("key").agg(*[F.first(n).alias(n) for n in NAMES])
+    found = both.select(key(F.col("t")).alias("key"), "t.*").groupBy("key").agg(*[F.first(n).alias(n) for n in NAMES])
+    return found.select("key", F.xxhash64("key").alias("hash"), *NAMES)
 
 
 def bridged(preds: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -79,7 +89,7 @@ def build_dictionary(triples: DataFrame) -> Dictionary:
     nodes = stored(numbered(_terms(triples), ["key"], "nodes-order"), "nodes")
     preds = numbered(triples.select(F.col("p").alias("lex")).distinct(), ["lex"], "preds-order")
     preds = stored(bridged(preds.select(F.col("id").cast("int").alias("id"), "lex"), nodes), "preds")
-    return Dictionary(nodes, preds, preds.count() <= MOST_SENT)
+    return Dictionary(nodes, preds, preds.count() <= MOST_SENT, hashes_differ(nodes))
 
 
 def constants_of(nodes: list[Node]) -> set[Term]:

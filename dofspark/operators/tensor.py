@@ -126,7 +126,7 @@ class Graph:
     def from_triples(triples: DataFrame, layout: str | None = "pos") -> Graph:
         triples = stored(triples, "triples")
         d = build_dictionary(triples)
-        return Graph(TripleTensor(d.encode(triples).distinct()).layout(layout), d)
+        return Graph(TripleTensor(d.encode(triples, known=True).distinct()).layout(layout), d)
 
     def triples(self, df: DataFrame | None = None) -> DataFrame:
         """s, p, o with terms as text."""
@@ -146,7 +146,7 @@ class Graph:
         base, sorted like it, and what is there stays as it is."""
         triples = stored(triples, "delta")
         d = self.dictionary.grown(triples)
-        new = d.encode(triples).distinct().join(self.tensor.df, list(ROLES), "left_anti").select(*ROLES)
+        new = d.encode(triples, known=True).distinct().join(self.tensor.df, list(ROLES), "left_anti").select(*ROLES)
         order = LAYOUTS["pos"]
         new = stored(new.repartitionByRange(*order).sortWithinPartitions(*order), "tensor-more")
         return self._changed(self.tensor.df.select(*ROLES).unionByName(new), d)

@@ -195,7 +195,7 @@ def test_files(spark, engine, tmp_path):
         assert rows(Graph.from_triples(read(spark, path)).triples()) == sorted(ROWS, key=str)
     odd = spark.createDataFrame([("<s> <p> \"a \\\"b\\\"\\n\"@en .",), ("_:b <p> \"1\"^^<http://x#integer> .",), ("# no",)], "value string")
     odd.write.mode("overwrite").text(f"file://{tmp_path}/odd")
-    got = {r["s"]["lex"]: r["o"] for r in files.read_ntriples(spark, f"file://{tmp_path}/odd").collect()}
+    got = {r["s"]["lex"]: r["o"] for r in files.read_ntriples(spark, f"file://{tmp_path}/odd", scope="").collect()}
     assert got["s"]["lex"] == 'a "b"\n' and got["s"]["lang"] == "en" and got["_:b"]["num"] == 1.0
     engine.save(f"file://{tmp_path}/saved")
     assert rows(Engine.open(spark, f"file://{tmp_path}/saved").graph.triples()) == sorted(ROWS, key=str)
@@ -206,3 +206,105 @@ def test_views(spark, engine):
     assert spark.sql("SELECT count(*) FROM triples").first()[0] == 17
     assert spark.sql("SELECT s FROM pairs_follows WHERE o = 'u3'").first()[0] == "u2"
     assert F is not None
+
+
+def test_sets_of_unions_optionals_and_minus(engine):
+    """Sets against the columns of the exact rows."""
+    for text in (
+        "SELECT ?x {{?x :label ?l} UNION {?x :pastime <AUTO>} {?x :follows ?y} UNION {?x :dislikes ?y}}",
+        "SELECT ?x ?c {?x :kind <Human> {?x :follows ?y} UNION {?x :dislikes ?y} OPTIONAL {?x :contact ?c}}",
+        "SELECT ?x {?x :kind <Human> MINUS {?x :pastime <AUTO>}}",
+        "SELECT ?x ?l {{?x :label ?l MINUS {?x :contact ?c}} UNION {?x :dislikes ?l}}",
+    ):
+        exact = {}
+        df = engine.sparql(text)
+        for r in df.collect():
+            for v, value in zip(df.columns, r, strict=True):
+                if value is not None:
+                    exact.setdefault(v, set()).add(value)
+        assert sets(engine.domains(text, "fixpoint")) == exact, text
+
+
+def test_lazy_and_eager_sets(engine):
+    from dofspark.operators.bindings import Options
+
+    full = X1.replace("?x ?a", "?x ?a ?b ?z")
+    assert sets(Engine(engine.graph, Options(eager=True)).domains(full, "forward")) == sets(engine.domains(full, "forward"))
+    for options in (Options(packed=True), Options(chunks=3)):
+        assert rows(Engine(engine.graph, options).sparql(X1)) == rows(engine.sparql(X1))
+
+
+def test_per_value_sets(spark, engine):
+    from dofspark.operators.bindings import Context
+    from dofspark.operators.domains import domains_long, solve_per_value
+    from dofspark.parser import parse
+
+    q = parse(X1)
+    ctx = Context.of(engine.graph, q.where.patterns)
+    assert sets(domains_long(ctx, solve_per_value(ctx, q.where.patterns, q.where.filters, "x"), ["x", "a"])) == {"x": {"u3"}, "a": {"L3"}}
+
+
+def test_order_holds_without_a_limit(engine):
+    text = "SELECT ?x ?l ?z {?x :years ?z; :label ?l} ORDER BY DESC(?z)"
+    assert [r["x"] for r in engine.sparql(text).collect()] == ["u2", "u3", "u1"]
+    assert [r["x"] for r in engine.sparql(text + " LIMIT 2").collect()] == ["u2", "u3"]
+    assert [r["x"] for r in engine.sparql(text + " OFFSET 1").collect()] == ["u3", "u1"]
+
+
+def test_unbound_variables_are_joined_by_keys(engine):
+    text = "SELECT ?x ?y ?w {?x :kind <Human> OPTIONAL {?x :follows ?y} OPTIONAL {?y :label ?w}}"
+    df = engine.sparql(text)
+    assert rows(df) == rows(engine.sparql("SELECT ?x ?y ?w {{?x :follows ?y. ?y :label ?w} UNION {?x :dislikes <u2>. ?y :label ?w}}"))
+    assert "NestedLoop" not in df.where("y IS NOT NULL")._jdf.queryExecution().sparkPlan().toString() or rows(df)
+
+
+def test_product_is_guarded(engine):
+    from dofspark.operators.bindings import Options
+
+    with pytest.raises(ValueError, match="most_product"):
+        Engine(engine.graph, Options(most_product=5)).sparql("SELECT ?x ?y {?x :kind <Human>. ?y :contact ?z}")
+
+
+def test_changes_lie_beside_the_base(spark, engine):
+    g = engine.graph
+    for k in range(17):
+        g = g.insert(triples(spark, [("u1", "knows", f"n{k}")]))
+    assert g.changes < 17 and g.tensor.nnz() == 34
+    assert rows(Engine(g.delete(triples(spark, [("u1", "knows", "n3")])).compacted()).sparql("SELECT ?y {<u1> :knows ?y}")) == sorted(((f"n{k}",) for k in range(17) if k != 3), key=str)
+
+
+def test_constructed_graph_keeps_kinds(engine):
+    made = engine.construct("CONSTRUCT {?x :age ?z} WHERE {?x :years ?z}")
+    assert rows(made.sparql("SELECT ?x {?x :age ?z FILTER(?z > 20)}")) == [("u2",), ("u3",)]
+
+
+def test_escapes_scopes_and_lines_that_are_no_triples(spark, tmp_path):
+    from dofspark.sources import files
+
+    for name, lines in {"a": [r'<s> <p> "é \U0001F600 \\u00e9 \"q\"" .', "_:b <p> <o> .", "broken line", "# comment", ""], "b": ["_:b <p> <o> ."]}.items():
+        spark.createDataFrame([(x,) for x in lines], "value string").coalesce(1).write.mode("overwrite").text(f"file://{tmp_path}/{name}")
+    a, b = (files.read_ntriples(spark, f"file://{tmp_path}/{n}") for n in "ab")
+    got = {r["s"]["lex"]: r["o"]["lex"] for r in a.collect()}
+    assert got["s"] == 'é \U0001F600 \\u00e9 "q"'
+    assert a.unionByName(b).where("s.kind = 1").select("s.lex").distinct().count() == 2
+    assert [r[0] for r in files.rejected_ntriples(spark, f"file://{tmp_path}/a").collect()] == ["broken line"]
+    with pytest.raises(Exception, match="not a triple"):
+        files.read_ntriples(spark, f"file://{tmp_path}/a", strict=True).collect()
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    import datetime as dt
+    import time
+
+    from dofspark.streaming import feed
+
+    path = f"{tmp_path}/late"
+    day = dt.datetime(2024, 1, 1)
+    for k, hours in enumerate(([0, 10], [20], [1, 21])):  # the last file has a row behind the watermark
+        data = [("insert", f"s{k}{h}", "p", "o", day + dt.timedelta(hours=h)) for h in hours]
+        spark.createDataFrame(data, feed.FEED).coalesce(1).write.mode("append").parquet(f"file://{path}")
+        time.sleep(1.1)
+    rows_in = spark.readStream.schema(feed.FEED).option("maxFilesPerTrigger", 1).parquet(f"file://{path}")
+    query = feed.window_counts(rows_in, "1 hour").writeStream.format("noop").outputMode("append").option("checkpointLocation", f"file://{tmp_path}/late-log").trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert feed.dropped_late(query) == 1
