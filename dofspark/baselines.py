@@ -10,9 +10,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .model import Expr, Pattern, Term, Var
-from .operators.bindings import UNIT, Bindings, Context, crossed, filtered, join, relation, solve_bgp
+from .operators.bindings import UNIT, Bindings, Context, filtered, join, relation, solve_bgp
 from .operators.tensor import LAYOUTS, PAGE, TripleTensor
-from .util import fresh_path, stored
+from .util import stored
 
 def _cached(ctx: Context, name: str, make: Callable[[], DataFrame]) -> DataFrame:
     """A baseline's own storage is built once for a graph, and goes with it."""
@@ -201,4 +201,4 @@ def storage_bytes(ctx: Context) -> dict[str, int]:
     return {"tensor": own, "triple_table": own, "permutation": six, "vertical": written_bytes(t.sliced().df), "mapreduce": own, "exploration": lists, "summary_graph": six + summary, "eight_indexes": six + lists}
 
 
-__all__ = ["BASELINES", "crossed", "fresh_path", "storage_bytes"]
+__all__ = ["BASELINES", "storage_bytes"]

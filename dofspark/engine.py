@@ -12,7 +12,7 @@ from .model import Query
 from .operators import algebra
 from .operators.bindings import Context, Options, patterns_of
 from .operators.domains import domains_long, solve_group
-from .operators.tensor import Graph, TripleTensor
+from .operators.tensor import Graph
 from .parser import parse
 from .plans import dof
 from .sources import tables
@@ -111,4 +111,4 @@ def sparql(engine: Engine, text: str, types: dict[str, str] | None = None) -> Da
     return engine.sparql(text, types)
 
 
-__all__ = ["Engine", "TripleTensor", "loaded", "sparql"]
+__all__ = ["Engine", "loaded", "sparql"]

@@ -138,4 +138,4 @@ def run(graph: Graph, q: Query, types: dict[str, str] | None = None, options: Op
     return {"select": lambda: select(graph, q, types, options), "ask": lambda: ask(graph, q, options), "construct": lambda: construct(graph, q, options), "describe": lambda: describe(graph, q, options)}[q.kind]()
 
 
-__all__ = ["NAMES", "ask", "construct", "constructed", "context", "describe", "run", "select", "solve"]
+__all__ = ["ask", "construct", "constructed", "context", "describe", "run", "select", "solve"]

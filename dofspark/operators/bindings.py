@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.filters import compile_filter
-from ..model import ROLES, Expr, Group, Pattern, Term, Var
+from ..model import Expr, Group, Pattern, Term, Var
 from ..plans.dof import schedule
 from ..terms import NAMES
 from ..util import stored
@@ -327,4 +327,4 @@ def minus(left: Bindings, right: Bindings) -> Bindings:
     return replace(left, df=out)
 
 
-__all__ = ["ROLES", "Bindings", "Context", "Options", "crossed", "evaluate", "filtered", "join", "matches", "minus", "optional", "patterns_of", "relation", "solve_bgp", "union"]
+__all__ = ["Bindings", "Context", "Options", "crossed", "evaluate", "filtered", "join", "matches", "minus", "optional", "patterns_of", "relation", "solve_bgp", "union"]

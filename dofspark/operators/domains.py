@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.filters import compile_filter
@@ -154,4 +154,4 @@ def domains_long(ctx: Context, domains: Domains, names: list[str]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-__all__ = ["Column", "Domains", "apply_filters", "apply_pattern", "closed_holds", "domains_long", "solve_group", "solve_patterns", "solve_per_value"]
+__all__ = ["Domains", "apply_filters", "apply_pattern", "closed_holds", "domains_long", "solve_group", "solve_patterns", "solve_per_value"]

@@ -12,16 +12,16 @@ from pyspark.sql.window import Window
 from . import metrics
 from .baselines import BASELINES
 from .engine import Engine, loaded
-from .model import Pattern, Query, Term, Var
+from .model import Pattern, Term, Var
 from .operators import packed, tensor
 from .operators.bindings import Context
 from .operators.domains import domains_long, solve_per_value
-from .operators.tensor import Graph, TripleTensor, hadamard, sum_reduce
+from .operators.tensor import Graph, hadamard, sum_reduce
 from .parser import parse
 from .plans import dof
 from .sources import tables
 from .streaming import feed
-from .util import fresh_path, stored
+from .util import fresh_path
 from .workloads import ALL, C, N, O, P, S
 
 Call = Callable[[SparkSession, str], DataFrame]
@@ -644,4 +644,4 @@ def scaled(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "copies int, triples long, rows long")
 
 
-__all__ = ["ORACLES", "QUERIES", "Query", "TripleTensor", "stored"]
+__all__ = ["ORACLES", "QUERIES"]
