@@ -208,6 +208,15 @@ def test_url_filter(spark):
     }
 
 
+def test_url_filter_edges(spark):
+    """Very long urls, a clashing column, repeated rows, an empty table."""
+    long = "http://x.net/es/" + "a" * 200_000
+    pages = spark.createDataFrame([(1, long, "h"), (1, long, "h"), (None, None, "h")], "page_id long, url string, host string")
+    got = [(r["page_id"], r["host"], len(r["path"]), r["rule"], r["verdict"]) for r in url_filter.judge_urls(pages).collect()]
+    assert Counter(got) == Counter([(1, "x.net", 200_004, "net/es/", "block")] * 2 + [(None, "", 0, None, "allow")])
+    assert url_filter.judge_urls(pages.where("false")).count() == 0
+
+
 def test_cascade_is_exact_at_a_poor_rate(spark):
     urls = spark.createDataFrame([(f"http://h{i}.net/p{i % 7}/",) for i in range(400)], "url string")
     listed = {(f"h{i}.net", f"/p{i % 7}/") for i in range(0, 400, 9)}
@@ -227,6 +236,7 @@ def test_quality(spark, docs):
     odd = quality.classify(docs, labels).collect()
     assert len(odd) == len(ROWS) and all(0 <= r["score"] <= 1 for r in odd)
     assert quality.classify(docs, labels.where("false")).where("predicted = 1").count() == len(ROWS)
+    assert quality.classify(table.where("false"), labels).count() == 0
 
 
 def test_packing(docs, nothing):
