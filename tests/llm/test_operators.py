@@ -319,9 +319,9 @@ def test_lm_sees_the_order_of_words(spark):
 def test_lm_long_texts_go_on_where_a_part_ends(monkeypatch):
     words = [f"w{i % 50}" for i in range(5000)]
     classes = lm_score.Classes([f"w{i}".encode() for i in range(50)], [100] * 50).coded(np.full(1000, 1.0))
-    whole = [p for p, _ in lm_score.pieces(classes, [" ".join(words)])]
+    whole = [*lm_score.pieces(classes, [" ".join(words)])]
     monkeypatch.setattr(lm_score, "PIECE", 1000)
-    parts = [p for p, _ in lm_score.pieces(classes, [" ".join(words)])]
+    parts = [*lm_score.pieces(classes, [" ".join(words)])]
     assert len(whole) == 1 and len(parts) > 5
     assert (np.concatenate([p.ids for p in parts]) == whole[0].ids).all()
     joined = lambda ps: [np.concatenate([e[3][c] for p in ps for e in lm_score.word_events(classes, p)]) for c in range(4)]
@@ -341,13 +341,13 @@ def test_lm_chances_add_up():
     classes = lm_score.Classes([w for w, _ in top], [c for _, c in top]).coded(np.append(np.full(len(lm_score.Classes([w for w, _ in top], [c for _, c in top]).cuts), 5.0), 10))
     model = lm_score.word_mixer()
     for _ in range(3):
-        for piece, _ in lm_score.pieces(classes, [" ".join(w.decode() for w in words)]):
+        for piece in lm_score.pieces(classes, [" ".join(w.decode() for w in words)]):
             for *_, slots, context, bit in lm_score.word_events(classes, piece):
                 model.learn(slots, context, bit)
     total = 0.0
     for k in range(classes.n + 1):  # each class, then the end, behind the same two words
         ids = np.asarray([0, 1, len(classes.ids) + k])
-        piece = lm_score.Piece(ids, np.zeros(3, np.int64), (classes.start,) * 3)
+        piece = lm_score.Piece(ids, np.zeros(3, np.int64), (classes.start,) * 3, np.arange(3), [], np.arange(0))
         for _, _, owner, slots, context, bit in lm_score.word_events(classes, piece):
             total += float(np.exp(model.score(slots, context, bit)[owner == 2].astype(float).sum()))
     assert total == pytest.approx(1, abs=1e-3)
