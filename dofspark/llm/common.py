@@ -8,7 +8,9 @@ import gc
 import uuid
 import zlib
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -91,6 +93,19 @@ def release_memory() -> None:
         trim(0)
 
 
+def split_words(parts: list[bytes], lower: bool = True) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """(different words, which of them each word is, words of each part), lower-cased (A-Z) if asked. Arrow splits at the six
+    blanks of ASCII, so that no Python object is made for each word."""
+    texts = pa.array(parts, pa.large_binary()).cast(pa.large_string())
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(texts) if lower else texts)
+    flat = lists.flatten()
+    some = pc.greater(pc.binary_length(flat), 0)
+    every = flat.filter(some).dictionary_encode()
+    upto = np.concatenate([[0], np.cumsum(some.to_numpy(zero_copy_only=False))])
+    sizes = np.diff(upto[np.concatenate([[0], np.cumsum(pc.list_value_length(lists).to_numpy())])])
+    return every.dictionary.cast(pa.large_binary()).to_pylist(), every.indices.to_numpy(), sizes
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-cases A-Z only; the plain lower() is exact, and faster, where all is ASCII."""
     return F.when(F.octet_length(c) == F.length(c), F.lower(c)).otherwise(F.translate(c, UPPER, LOWER))

@@ -5,16 +5,15 @@ from __future__ import annotations
 import os
 import zlib
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ranked, released, stored
+from .common import ranked, released, split_words, stored
 
-CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 400_000, 40, 2000
+CAPACITY, END, CACHED, LONGEST_CACHED, TOGETHER = 4096, 1, 500_000, 40, 2000
 MARKS = b".,;:!?|&%*$#"
 
 
@@ -68,9 +67,7 @@ class WordIds(dict):
 
     def ids(self, texts: list[str | None]) -> Iterator[bytes]:
         """The texts' ids: the different words are looked up once for all texts, then gathered by number."""
-        split = [(t or "").encode().split() for t in texts]
-        coded = pa.array(list(chain.from_iterable(split)), pa.binary()).dictionary_encode()
-        words, number = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        words, number, sizes = split_words([(t or "").encode() for t in texts], lower=False)
         own = list(map(self.get, words))
         gaps = [i for i, v in enumerate(own) if v is None]
         made = self.learn([words[i] for i in gaps]) if gaps else {}
@@ -81,7 +78,7 @@ class WordIds(dict):
         each = size[number]
         ends = np.cumsum(each)
         ids = pool[np.repeat(start[number] - (ends - each), each) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
-        last = np.concatenate([[0], ends])[np.cumsum([len(x) for x in split])].tolist()
+        last = np.concatenate([[0], ends])[np.cumsum(sizes)].tolist()
         for a, b in zip([0, *last], last, strict=False):
             yield ids[4 * a : 4 * b]
 
