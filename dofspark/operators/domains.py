@@ -63,16 +63,16 @@ def solve_patterns(ctx: Context, patterns: list[Pattern], filters: list[Expr], m
     """variable -> set of numbers (`id`). If a step finds nothing, all sets are empty.
 
     forward: one pass in schedule order. It stays one plan, which a single job tests for empty sets at the end, unless
-    options.eager has each step written and tested. fixpoint: sweeps go on until no set shrinks; as sets only shrink,
-    that ends."""
+    options.eager has each step written and tested. fixpoint: after that, patterns prune the sets of their variables, and
+    a pattern has its turn again when another one has shrunk one of its sets; as sets only shrink, that ends."""
     steps = schedule(patterns, ctx.options.tie, ctx.options.policy, seed=ctx.options.seed)
     domains: Domains = {}
     scans: dict[str, int] = {}
     names = list(dict.fromkeys(v for t in patterns for v in t.variables()))
     nothing = ctx.graph.spark.range(0).select("id")
-    eager = ctx.options.eager or mode == "fixpoint"
+    eager = ctx.options.eager
 
-    def keep(new: Domains, eager: bool, cost: int = 1) -> bool:
+    def keep(new: Domains, cost: int) -> bool:
         """Takes new sets over; false if one is known to be empty."""
         fresh = apply_filters(ctx, new, filters)
         if eager or cost > MOST_SCANS:
@@ -86,14 +86,20 @@ def solve_patterns(ctx: Context, patterns: list[Pattern], filters: list[Expr], m
         if not own:
             if not closed_holds(ctx, step.pattern):
                 return dict.fromkeys(names, nothing)
-        elif not keep(apply_pattern(ctx, step.pattern, domains), eager, 1 + sum(scans.get(v, 0) for v in own)):
+        elif not keep(apply_pattern(ctx, step.pattern, domains), 1 + sum(scans.get(v, 0) for v in own)):
             return dict.fromkeys(names, nothing)
     if mode == "fixpoint":
-        sizes: dict[str, int] = {}
-        while sizes != (sizes := {v: domains[v].count() for v in names}):
-            for step in [*steps, *steps[::-1]]:
-                if step.pattern.variables() and not keep(apply_pattern(ctx, step.pattern, domains, prune=True), True):
-                    return dict.fromkeys(names, nothing)
+        domains = {v: stored(d, "domain") for v, d in domains.items()}
+        sizes = {v: domains[v].count() for v in names}
+        todo = [s.pattern for s in steps if s.pattern.variables()]
+        while todo and all(sizes.values()):
+            t = todo.pop(0)
+            for v, d in apply_pattern(ctx, t, dict(domains), prune=True).items():
+                d = stored(d, "domain")
+                if (n := d.count()) < sizes[v]:
+                    domains[v], sizes[v] = d, n
+                    todo += [x for x in patterns if x != t and v in x.variables() and x not in todo]
+        return domains if all(sizes.values()) else dict.fromkeys(names, nothing)
     if names:
         full = reduce(DataFrame.unionByName, [domains[v].limit(1).select(F.lit(v).alias("var")) for v in names])
         if full.count() < len(names):
