@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import CACHES, discard, released, stored
+from .common import CACHES, discard, release_memory, released, stored
 from .components import components
 
 WORDS, PERCENT = 5, 75
@@ -86,11 +86,17 @@ class Order:
 
     def __init__(self, counts: np.ndarray):
         """counts: of each counter."""
-        mean = float(counts.mean(dtype=np.float64))
-        of_count = np.minimum(12 * np.log2(np.maximum(np.arange(65536), 1)), 255).astype(np.uint8)
-        self.levels = of_count[counts]
+        often = np.zeros(65536, np.int64)  # counters by their count; slice by slice, as numpy widens what it counts or picks by
+        for at in range(0, len(counts), SLICE):
+            often += np.bincount(counts[at : at + SLICE], minlength=65536)
+        value = np.arange(65536)
+        mean = float(often @ value) / len(counts)
+        of_count = np.minimum(12 * np.log2(np.maximum(value, 1)), 255).astype(np.uint8)
+        self.levels = np.empty(len(counts), np.uint8)
+        for at in range(0, len(counts), SLICE):
+            self.levels[at : at + SLICE] = of_count[counts[at : at + SLICE]]
         self.wide = max(int(of_count[min(65535, int(WIDE + 2 * mean))]), 1)  # from here on lists are dealt out over tasks
-        mass = np.bincount(self.levels, counts, 256)
+        mass = np.bincount(of_count, often * value, 256)
         self.share = mass / max(mass.sum(), 1)
         self.before = np.cumsum(self.share) - self.share
 
@@ -182,7 +188,10 @@ def global_order(parts: DataFrame) -> Order:
     counts = np.zeros(COUNTERS, np.uint16)
     for row in slices.repartition("at").mapInArrow(add, "at long, bits binary").toLocalIterator():
         counts[row["at"] * SLICE : (row["at"] + 1) * SLICE] = np.frombuffer(zlib.decompress(row["bits"]), np.uint16)
-    return Order(counts)
+    order = Order(counts)
+    del counts
+    release_memory()
+    return order
 
 
 def shared_prefixes(docs: DataFrame, order, doubles, n: int, percent: int) -> DataFrame:

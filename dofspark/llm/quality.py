@@ -145,7 +145,10 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, folds: int =
 
     joined = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(chosen.select(F.col("doc_id").cast("long"), F.col("_label").cast("int"))), "doc_id").select("doc_id", "_label", "text")
     rows = sorted(joined.mapInArrow(released(numbers), "doc_id long, label int, found binary").collect())
-    return fit([np.frombuffer(r["found"], np.uint32) for r in rows], np.asarray([r["label"] for r in rows]))
+    model = fit([np.frombuffer(r["found"], np.uint32) for r in rows], np.asarray([r["label"] for r in rows]))
+    del rows
+    release_memory()
+    return model
 
 
 def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
