@@ -15,3 +15,32 @@ def test_query_on_core(spark, duck, name):  # noqa: F811
     columns = [c[0] for c in found.description]
     assert sorted(columns) == sorted(df.columns)
     assert same(plain([tuple(r) for r in df.collect()], df.columns), plain(found.fetchall(), columns))
+
+
+def test_load_keeps_no_triples_as_text(spark, tmp_path):
+    """The load of a profile leaves its tensor and dictionary alone on disk, without hashes of single use, and gives what
+    its triples, built from anywhere, give; equal rows and missing values are in it."""
+    import os
+
+    from dofspark.engine import loaded
+    from dofspark.operators.tensor import Graph
+    from dofspark.sources import tables
+
+    for t in tables.PROFILES["sales"]:
+        df = spark.read.parquet(f"{SF}/{t}.parquet").limit(50)
+        if t == "lineitem":
+            lost = df.selectExpr(*[f"CAST(NULL AS {k}) AS {c}" if c in ("l_returnflag", "l_quantity") else c for c, k in df.dtypes])
+            df = df.union(df).union(lost)
+        df.write.parquet(f"{tmp_path}/{t}.parquet")
+    shared = spark.conf.get("spark.checkpoint.dir").removeprefix("file://")
+    before = set(os.listdir(shared))
+    graph = loaded(spark, str(tmp_path), "sales")
+    left = {x.rsplit("-", 1)[0] for x in set(os.listdir(shared)) - before}
+    assert not left & {"triples", "nodes-order"} and {"nodes", "tensor-pos"} <= left
+    anew = Graph.from_triples(tables.from_tables(spark, str(tmp_path), "sales"))
+    assert graph.tensor.nnz() == anew.tensor.nnz() == graph.tensor.rules().distinct().count()
+    assert sorted(map(tuple, graph.triples().collect())) == sorted(map(tuple, anew.triples().collect()))
+    ids = [r[0] for r in graph.dictionary.nodes.orderBy("kind", "datatype", "lang", "lex").select("id").collect()]
+    assert ids == list(range(len(ids))) and graph.dictionary.unique
+    lines = graph.tensor.df.where(f"p = {graph.dictionary.constants(set(), {'lineNumber'})[1]['lineNumber']}")
+    assert lines.count() == 100
