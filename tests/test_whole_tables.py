@@ -44,3 +44,13 @@ def test_load_keeps_no_triples_as_text(spark, tmp_path):
     assert ids == list(range(len(ids))) and graph.dictionary.unique
     lines = graph.tensor.df.where(f"p = {graph.dictionary.constants(set(), {'lineNumber'})[1]['lineNumber']}")
     assert lines.count() == 100
+
+
+def test_slices_are_written_by_many_tasks(spark):
+    """A predicate with most triples is not dealt to one task."""
+    from dofspark.operators.tensor import TripleTensor
+
+    df = spark.range(0, 4000, 1, 4).selectExpr("id AS s", "CAST(id % 2 AS INT) AS p", "id AS o")
+    sliced = TripleTensor(df).sliced().df
+    assert len([f for f in sliced.inputFiles() if "/p=0/" in f]) == 4
+    assert sorted(map(tuple, sliced.collect())) == sorted(map(tuple, df.collect()))
