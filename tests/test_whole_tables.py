@@ -54,3 +54,22 @@ def test_slices_are_written_by_many_tasks(spark):
     sliced = TripleTensor(df).sliced().df
     assert len([f for f in sliced.inputFiles() if "/p=0/" in f]) == 4
     assert sorted(map(tuple, sliced.collect())) == sorted(map(tuple, df.collect()))
+
+
+def test_shuffles_go_once_a_table_is_stored(spark):
+    """What a stored table was made of leaves the disk without waiting for memory to run short."""
+    import time
+    from pathlib import Path
+
+    from dofspark.util import stored
+
+    folders = list(spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString())
+    files = lambda: {p.name for d in folders for p in Path(d).rglob("shuffle_*")}
+    before = files()
+    df = spark.range(0, 4000, 1, 4).repartition(4, "id").groupBy("id").count()
+    kept = stored(df, "swept")
+    until = time.time() + 20
+    while files() - before and time.time() < until:
+        time.sleep(0.1)
+    assert not files() - before
+    assert kept.count() == df.count() == 4000
