@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from dofspark.llm import exact_dedup, fingerprint, html_extract, line_dedup, lm_score, mixing, ngram_join, packing, quality, url_filter
+from dofspark.llm.common import split_words
 from dofspark.llm.queries import vocabulary
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -328,6 +329,42 @@ def test_lm_long_texts_go_on_where_a_part_ends(monkeypatch):
     assert all((a == b).all() for a, b in zip(joined(parts), joined(whole), strict=True))
 
 
+def test_lm_texts_are_split_once(spark, monkeypatch):
+    """A text's words become numbers once; what is learnt and scored afterwards are rows of symbols, block by block."""
+    import zstandard
+
+    texts = ["B a  a\nc", None, "", "x " * 40 + "Ä", "a b", "c c d\x0b"] * 3
+    ids = [*range(len(texts))]
+    seen: list[bytes] = []
+    monkeypatch.setattr(lm_score, "BLOCK_BYTES", 100)
+    monkeypatch.setattr(lm_score, "split_words", lambda parts: seen.extend(parts) or split_words(parts))
+    made = [*lm_score.numbered(((ids[k : k + 3], texts[k : k + 3]) for k in range(0, len(ids), 3)), 7, 2, 5)]
+    assert seen == [(t or "").encode() for t in texts]
+    tokens = [(t or "").encode().lower().split() for t in texts]
+    trained = [zlib.crc32(str(i).encode()) % 7 != 2 for i in ids]
+    counts = Counter(w for own, t in zip(tokens, trained, strict=True) for w in own if t)
+    dictionaries = {block: (words[:-2], n) for block, words, n in (m for m in made if len(m) == 3)}
+    assert len(dictionaries) > 2
+    found = Counter()
+    for words, n in dictionaries.values():
+        found.update(dict(zip(words, n.tolist(), strict=False)))
+    assert +found == counts
+    classes = lm_score.Classes([w for w, _ in counts.most_common(3)], [c for _, c in counts.most_common(3)]).coded(np.full(1000, 1.0))
+    want = np.split(next(lm_score.pieces(classes, texts)).ids, np.cumsum([len(own) + 1 for own in tokens])[:-1])
+    for block, docs, size, flat in (m for m in made if len(m) == 4):
+        words, c = dictionaries[block][0], np.asarray([counts[w] for w in dictionaries[block][0]], np.int64)
+        planes = zstandard.compress(flat.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes())
+        own = {"docs": [docs], "bytes": [size.tolist()], "ids": [planes]}
+        k = np.arange(len(words), 0, -1)  # in any order
+        got = lm_score.placed(own, k, classes.symbols(words)[::-1], c[::-1], np.full(len(words), -0.5), (classes.end, 4), 0.0)
+        for d, n, known, base, within, size, symbols in zip(*got, strict=True):
+            assert np.frombuffer(symbols, "<u2").tolist() == want[d].tolist()
+            assert (n, known, size) == (len(tokens[d]) + 1, sum(counts[w] > 0 for w in tokens[d]) + 1, sum(len(w) + 1 for w in tokens[d]) + 1)
+            assert base == pytest.approx(sum(np.log10(counts[w] + 1) for w in tokens[d]) + np.log10(5)) and within == pytest.approx(-0.5 * len(tokens[d]))
+    scored = lm_score.score_texts(spark.createDataFrame([*zip(ids, texts, strict=True)], "doc_id long, text string"))
+    assert "CoGroups" not in scored._jdf.queryExecution().toString()  # no text is met by its words again
+
+
 def test_lm_chances_add_up():
     """Of all next bytes, and of all classes of a next word, after some learning."""
     rng = np.random.default_rng(3)
