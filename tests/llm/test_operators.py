@@ -365,6 +365,15 @@ def test_lm_texts_are_split_once(spark, monkeypatch):
     assert "CoGroups" not in scored._jdf.queryExecution().toString()  # no text is met by its words again
 
 
+def test_lm_bits_of_a_code_lie_together():
+    """The bits of a byte in a context meet two lines of 16 slots, and no two nodes of it one slot."""
+    for *_, slots, node, _ in lm_score.byte_events([bytes([b, 255 - b]) for b in range(33, 120)]):
+        for own in slots:
+            assert all(len(set((own[k : k + 8] >> 4).tolist())) <= 2 for k in range(0, len(own), 8))
+        first = np.arange(len(node)) // 8 % 3 == 0  # bits of first bytes: one context of no byte before
+        assert len(set(slots[1][first].tolist())) == len(set(node[first].tolist()))
+
+
 def test_lm_chances_add_up():
     """Of all next bytes, and of all classes of a next word, after some learning."""
     rng = np.random.default_rng(3)
