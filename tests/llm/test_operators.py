@@ -317,6 +317,57 @@ def test_lm_sees_the_order_of_words(spark):
     assert got[first]["score"] > 0.5 * got[other]["score"] > got[other]["score"]
 
 
+@pytest.mark.parametrize("by_heart", [1 << 14, 10])
+def test_lm_sees_which_word_of_a_class_follows(spark, monkeypatch, by_heart):
+    """All bits of a word are predicted in context, whether it is known by heart or not: words of one class are told apart by
+    the word before them, and tell apart those that follow."""
+    monkeypatch.setattr(lm_score, "CLASSES", 2)
+    monkeypatch.setattr(lm_score, "WORDS", by_heart)
+    rng = np.random.default_rng(6)
+    pair = [(f"{i}left", f"{i}right") for i in range(100)]
+    said = lambda pairs: " ".join(w for p in pairs for w in p)
+    texts = [said(pair[int(k)] for k in rng.integers(0, 100, 60)) for _ in range(200)]
+    first, other = [i for i in range(1000, 2000) if zlib.crc32(str(i).encode()) % 7 == 2][:2]
+    crossed = [(a, pair[i - 1][1]) for i, (a, _) in enumerate(pair)]
+    got = {r["doc_id"]: r for r in lm_score.score_texts(spark.createDataFrame([*enumerate(texts), (first, said(pair)), (other, said(crossed))], "doc_id long, text string")).collect()}
+    assert got[first]["base_score"] == pytest.approx(got[other]["base_score"])
+    assert got[first]["score"] > 0.75 * got[other]["score"]
+
+
+def test_lm_chances_of_all_words_add_up():
+    """Of words by heart, of others by the bits of their hashes, and of new ones."""
+    rng = np.random.default_rng(8)
+    words = [bytes(rng.integers(97, 123, 5).astype(np.uint8)) for _ in range(300)]
+    counts, hashes = np.asarray([50] * 40 + [1, 2, 3, 4] * 65), rng.integers(0, 1 << lm_score.HASH, 300)
+    classes = lm_score.Classes(words[:40], [50] * 40)
+    of = np.asarray([classes.of(w) for w in words])
+    leaves = np.zeros((classes.n, 1 << lm_score.DEEP, lm_score.LEAST + 2))
+    for c, n, h in zip(of[40:], counts[40:], hashes[40:] >> lm_score.HASH - lm_score.DEEP, strict=True):
+        leaves[c, h, [0, n, -1][: 3 if n <= lm_score.LEAST else 1]] += [n, 1, 1][: 3 if n <= lm_score.LEAST else 1]
+        leaves[c, h, -1] += n > lm_score.LEAST
+    often = np.asarray([[((of == c) & (counts == n)).sum() for n in range(lm_score.LEAST + 1)] for c in range(classes.n)], float)
+    shares = lm_score.Shares.of(np.bincount(of, counts, classes.n), often)
+    classes.coded(np.append(np.bincount(of, counts, classes.n), 30), counts[:40], leaves[:, :, 0].sum(1), leaves[:, :, -1].sum(1))
+    together = lm_score.weighed_together(classes, shares, leaves)
+    symbols, heart = classes.symbols(words), len(classes.ids)
+    codes = hashes[symbols >= heart] | 1 << lm_score.HASH
+    ids = lm_score.whole(symbols, codes, heart, classes.end)
+    model = lm_score.word_mixer()
+    for _ in range(30):
+        drawn = [*ids[rng.integers(0, 300, 600)], classes.end]
+        for piece in lm_score.cut(classes, [np.asarray(drawn)]):
+            for *_, slots, context, bit in lm_score.word_events(classes, piece):
+                model.learn(slots, context, bit)
+    alone = lm_score.scored(classes, model, [ids[:2]])[0]
+    chance = 10 ** (lm_score.scored(classes, model, [np.append(ids[:2], x) for x in [*ids, classes.end]]) - alone)
+    rest = np.where(symbols >= heart, together[of, hashes >> lm_score.HASH - classes.depth[of]], 0.0)
+    chance[:300] *= 10 ** shares.beside(of, counts, np.zeros(300), rest)
+    new = lm_score.scored(classes, model, [np.append(ids[:2], heart + c) for c in range(classes.n)]) - alone
+    used = np.asarray([leaves[c].any() for c in range(classes.n)])
+    total = chance.sum() + (10**new * shares.unseen / shares.total).sum()
+    assert classes.depth.max() >= 2 and used.any() and 0.8 < total <= 1.001  # less what goes to bits of hashes that no word has
+
+
 def test_lm_long_texts_go_on_where_a_part_ends(monkeypatch):
     words = [f"w{i % 50}" for i in range(5000)]
     classes = lm_score.Classes([f"w{i}".encode() for i in range(50)], [100] * 50).coded(np.full(1000, 1.0))
